@@ -6,16 +6,28 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import common, secrets
+from . import common, mixing, rules, secrets
 
 
 def op1_secret_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(secrets.scan(common.table(spark, sf_dir, "documents")))
 
 
+def op5_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.digest(mixing.mix(common.table(spark, sf_dir, "documents")))
+
+
+def op7_rule_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rules.verdicts(common.table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_secret_grammar": op1_secret_grammar}
+    return {
+        "op1_secret_grammar": op1_secret_grammar,
+        "op5_pareto_mix": op5_pareto_mix,
+        "op7_rule_cascade": op7_rule_cascade,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op7_rule_cascade": rules.ORACLE}
