@@ -6,13 +6,19 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import common, mixing, rules, secrets
+from . import common, mixing, packing, rules, secrets
 
 
 def op1_secret_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(secrets.scan(common.table(spark, sf_dir, "documents")))
 
 
+def op3_difference_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from flowdiag import _tokenizer_assets
+
+    return packing.pack(common.table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
 def op5_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.digest(mixing.mix(common.table(spark, sf_dir, "documents")))
 
@@ -24,6 +30,7 @@ def op7_rule_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_secret_grammar": op1_secret_grammar,
+        "op3_difference_packing": op3_difference_packing,
         "op5_pareto_mix": op5_pareto_mix,
         "op7_rule_cascade": op7_rule_cascade,
     }
