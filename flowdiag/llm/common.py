@@ -18,6 +18,7 @@ from pyspark.sql import functions as F
 
 #: The six ASCII white-space characters that end a word.
 WHITE = "[\\x20\\x09-\\x0D]"
+BLANKS = " \t\n\x0b\x0c\r"
 WORD = "[^\\x20\\x09-\\x0D]+"
 
 DOC_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
@@ -47,7 +48,7 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
 
 def words(text: Column) -> Column:
     """The words as an array; an empty array if there are none."""
-    spaced = F.regexp_replace(text, f"^{WHITE}+|{WHITE}+$", "")
+    spaced = F.btrim(text, F.lit(BLANKS))
     return F.when(spaced == "", F.expr("array()").cast("array<string>")).otherwise(F.split(spaced, f"{WHITE}+"))
 
 

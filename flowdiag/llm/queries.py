@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import common, mixing, packing, rules, secrets
+from . import common, linededup, mixing, packing, rules, secrets, simhash
 
 
 def op1_secret_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -23,18 +23,28 @@ def op5_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.digest(mixing.mix(common.table(spark, sf_dir, "documents")))
 
 
+def op6_cuckoo_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return linededup.digest(common.table(spark, sf_dir, "documents"))
+
+
 def op7_rule_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rules.verdicts(common.table(spark, sf_dir, "documents"))
 
 
+def op10_pivot_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.digest(common.table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_secret_grammar": op1_secret_grammar,
         "op3_difference_packing": op3_difference_packing,
         "op5_pareto_mix": op5_pareto_mix,
+        "op6_cuckoo_lines": op6_cuckoo_lines,
         "op7_rule_cascade": op7_rule_cascade,
+        "op10_pivot_simhash": op10_pivot_simhash,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_rule_cascade": rules.ORACLE}
+    return {"op6_cuckoo_lines": linededup.ORACLE, "op7_rule_cascade": rules.ORACLE}
