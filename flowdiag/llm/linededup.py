@@ -183,7 +183,7 @@ def probe(rows: DataFrame, filters: DataFrame) -> DataFrame:
 
 def frequent_keys(held: DataFrame, min_docs: int) -> DataFrame:
     """(k1, k2, n_docs, keeper) of keys with at least min_docs distinct documents."""
-    once = held.groupBy("k1", "k2", "doc_id").agg()
+    once = held.select("k1", "k2", "doc_id").distinct()
     return once.groupBy("k1", "k2").agg(F.count(F.lit(1)).alias("n_docs"), F.max("doc_id").alias("keeper")).where(F.col("n_docs") >= min_docs)
 
 
