@@ -81,7 +81,7 @@ def class_sample(df: DataFrame, key: str, label: str, per_class: int) -> DataFra
     shares = df.groupBy(label).agg(F.count(F.lit(1)).alias("_n"))
     span = 1 << 20
     rank = F.pmod(F.xxhash64(F.col(key), F.lit(20)), F.lit(span))
-    return df.join(F.broadcast(shares), label).where(rank < F.ceil(F.lit(span) * per_class / F.col("_n"))).drop("_n")
+    return df.join(F.broadcast(shares), label).where(rank < F.ceil(F.lit(float(span)) * per_class / F.col("_n"))).drop("_n")
 
 
 def slices(batches: Iterator[pa.RecordBatch], column: str = "text", limit: int = 4 << 20) -> Iterator[pa.RecordBatch]:

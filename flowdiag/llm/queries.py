@@ -6,13 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import common, linededup, mixing, packing, rules, secrets, simhash
+from . import common, linededup, mixing, packing, quality, rules, secrets, simhash, toxicity
 
 
 def op1_secret_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(secrets.scan(common.table(spark, sf_dir, "documents")))
 
 
+def op2_toxicity_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.digest(common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "labels"))
+
+
 def op3_difference_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from flowdiag import _tokenizer_assets
 
@@ -31,6 +35,10 @@ def op7_rule_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rules.verdicts(common.table(spark, sf_dir, "documents"))
 
 
+def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.digest(common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "labels"))
+
+
 def op10_pivot_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.digest(common.table(spark, sf_dir, "documents"))
 
@@ -38,10 +46,12 @@ def op10_pivot_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_secret_grammar": op1_secret_grammar,
+        "op2_toxicity_cnn": op2_toxicity_cnn,
         "op3_difference_packing": op3_difference_packing,
         "op5_pareto_mix": op5_pareto_mix,
         "op6_cuckoo_lines": op6_cuckoo_lines,
         "op7_rule_cascade": op7_rule_cascade,
+        "op8_quality_rules": op8_quality_rules,
         "op10_pivot_simhash": op10_pivot_simhash,
     }
 
