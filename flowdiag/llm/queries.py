@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import common, linededup, mixing, packing, quality, rules, secrets, simhash, toxicity
+from . import ann, common, language, linededup, mixing, packing, quality, rules, secrets, simhash, toxicity
 
 
 def op1_secret_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -23,6 +23,10 @@ def op3_difference_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(common.table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op4_learned_partitions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann.digest(common.table(spark, sf_dir, "embeddings"))
+
+
 def op5_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.digest(mixing.mix(common.table(spark, sf_dir, "documents")))
 
@@ -39,20 +43,33 @@ def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.digest(common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "labels"))
 
 
+def op9_language_bigru(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language.digest(common.table(spark, sf_dir, "documents"))
+
+
 def op10_pivot_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.digest(common.table(spark, sf_dir, "documents"))
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_secret_grammar": op1_secret_grammar,
         "op2_toxicity_cnn": op2_toxicity_cnn,
         "op3_difference_packing": op3_difference_packing,
+        "op4_learned_partitions": op4_learned_partitions,
         "op5_pareto_mix": op5_pareto_mix,
         "op6_cuckoo_lines": op6_cuckoo_lines,
         "op7_rule_cascade": op7_rule_cascade,
         "op8_quality_rules": op8_quality_rules,
+        "op9_language_bigru": op9_language_bigru,
         "op10_pivot_simhash": op10_pivot_simhash,
+        "pipeline": pipeline,
     }
 
 
