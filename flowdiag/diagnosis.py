@@ -204,12 +204,12 @@ def _r(x: float) -> str:
     "stage_profile",
     f"WITH {_CENTRED}, "
     + " UNION ALL ".join(["l AS (" + " UNION ALL ".join(f"SELECT stage, '{x}' AS metric, {x} AS x, m_{x} AS m FROM c" for x in balance.METRICS) + ")"])
-    + " SELECT stage, metric, count(x) AS n, round(avg(x), 5) AS mean, round(min(x), 2) AS low, round(quantile_cont(x, 0.5), 5) AS p50, round(quantile_cont(x, 0.95), 5) AS p95, round(max(x), 2) AS high, round(sqrt(avg(pow(x - m, 2))), 2) AS sd, "
+    + " SELECT stage, metric, count(x) AS n, round(avg(x), 7) AS mean, round(min(x), 2) AS low, round(quantile_cont(x, 0.5), 5) AS p50, round(quantile_cont(x, 0.95), 5) AS p95, round(max(x), 2) AS high, round(sqrt(avg(pow(x - m, 2))), 2) AS sd, "
     + _r("coalesce(CASE WHEN count(DISTINCT x) > 1 THEN avg(pow(x - m, 3)) / pow(avg(pow(x - m, 2)), 1.5) END, 0)") + " AS skew FROM l WHERE stage <> 'events' GROUP BY 1, 2",
 )
 def stage_profile(t: Tables) -> DataFrame:
     p = balance.profile(all_loads(t).where("stage <> 'events'"))
-    return p.withColumns({n: F.round(n, 2) for n in ("low", "high", "sd")} | {n: F.round(n, 5) for n in ("mean", "p50", "p95", "skew")})
+    return p.withColumns({n: F.round(n, 2) for n in ("low", "high", "sd")} | {n: F.round(n, 5) for n in ("p50", "p95", "skew")} | {"mean": F.round("mean", 7)})
 
 
 @query("stage_corr", f"WITH {LOADS} SELECT stage, {_r(_CORR.format(a='rt', b='sr'))} AS rt_sr, {_r(_CORR.format(a='rt', b='nr'))} AS rt_nr, {_r(_CORR.format(a='sr', b='nr'))} AS sr_nr FROM loads GROUP BY 1")
