@@ -47,6 +47,12 @@ def encoded(words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return rows, n, np.array(owner, np.int64)
 
 
+def turned(n: np.ndarray, wide: int) -> np.ndarray:
+    """(wide, rows) positions that turn each row's n bytes and two marks around and leave the rest; its own inverse."""
+    t = np.arange(wide)[:, None]
+    return np.where(t <= n + 1, n + 1 - t, t)
+
+
 def sigmoid(x: np.ndarray) -> np.ndarray:
     return 0.5 * np.tanh(0.5 * x) + 0.5
 
@@ -109,11 +115,13 @@ class BiGru:
         r = np.random.default_rng(seed)
         return cls(languages, Cell.fresh(r, h), Cell.fresh(r, h), r.normal(0, 0.3, (2 * h + 1, len(languages))).astype(np.float32))
 
-    def _states(self, rows: np.ndarray) -> tuple[np.ndarray, list, list]:
+    def _states(self, rows: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, list, list, np.ndarray]:
+        """States of all positions; the backward cell starts at each row's own end, not at its filling."""
+        turn = turned(n, rows.shape[1])
         a, saved_a = self.ahead.forward(rows)
-        b, saved_b = self.behind.forward(rows[:, ::-1])
-        ones = np.ones((*a.shape[:2], 1), np.float32)
-        return np.concatenate([a, b[::-1], ones], 2), saved_a, saved_b
+        b, saved_b = self.behind.forward(np.take_along_axis(rows, turn.T, 1))
+        b = np.take_along_axis(b, turn[:, :, None], 0)
+        return np.concatenate([a, b, np.ones((*a.shape[:2], 1), np.float32)], 2), saved_a, saved_b, turn
 
     def _positions(self, states: np.ndarray) -> np.ndarray:
         z = states @ self.out
@@ -130,7 +138,7 @@ class BiGru:
         for i in range(0, len(order), block):
             at = order[i : i + block]
             part = rows[at, : int(n[at].max()) + 2]
-            p = np.exp(self._positions(self._states(part)[0]))
+            p = np.exp(self._positions(self._states(part, n[at])[0]))
             t = np.arange(part.shape[1])[:, None]
             sums[at] = (p * ((t > 0) & (t <= n[at]))[:, :, None]).sum(0)
         out = np.zeros((len(words), len(self.languages)))
@@ -147,7 +155,7 @@ class BiGru:
         for step in range(1, steps + 1):
             at = r.integers(0, len(rows), batch)
             part = rows[at, : int(n[at].max()) + 2]
-            states, saved_a, saved_b = self._states(part)
+            states, saved_a, saved_b, turn = self._states(part, n[at])
             t = np.arange(part.shape[1])[:, None]
             real = ((t > 0) & (t <= n[at])).astype(np.float32)
             g = np.exp(self._positions(states))
@@ -156,7 +164,8 @@ class BiGru:
             d_out = states.reshape(-1, states.shape[2]).T @ g.reshape(-1, g.shape[2])
             pulls = g @ self.out[:-1].T
             h = self.ahead.loop.shape[0]
-            grads = [*self.ahead.backward(part, saved_a, pulls[:, :, :h]), *self.behind.backward(part[:, ::-1], saved_b, pulls[::-1, :, h:]), d_out]
+            behind = np.take_along_axis(pulls[:, :, h:], turn[:, :, None], 0)
+            grads = [*self.ahead.backward(part, saved_a, pulls[:, :, :h]), *self.behind.backward(np.take_along_axis(part, turn.T, 1), saved_b, behind), d_out]
             for p, d, a, b in zip(parts, grads, m1, m2):
                 a += 0.1 * (d - a)
                 b += 0.001 * (d * d - b)

@@ -53,7 +53,8 @@ class Cuckoo:
 
     def _other(self, bucket: np.ndarray, mark: np.ndarray) -> np.ndarray:
         mask = np.uint64(len(self.table) - 1)
-        return (bucket ^ ((mark.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(20))) & mask
+        with np.errstate(over="ignore"):  # the product wraps around
+            return (bucket ^ ((mark.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(20))) & mask
 
     def contains(self, keys: np.ndarray) -> np.ndarray:
         mark, a, b = self._places(keys)

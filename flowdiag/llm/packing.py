@@ -60,8 +60,8 @@ class WordIds:
         self.flat, self.first = np.zeros(0, np.uint32), np.zeros(1, np.int64)
 
     def learn(self, new: list[str]) -> None:
-        plain = [w for w in new if w.isascii() and w.isalpha()]
-        other = [w for w in new if not (w.isascii() and w.isalpha())]
+        simple = lambda w: w.isascii() and w.isalpha() and w.islower()
+        plain, other = [w for w in new if simple(w)], [w for w in new if not simple(w)]
         # A word that holds a special token's text would be cut there, so it goes alone.
         odd = [w for w in other if "<|" in w]
         even = [w for w in other if "<|" not in w]

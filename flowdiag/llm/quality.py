@@ -146,7 +146,10 @@ class Ensemble:
 
 
 def fit(x: np.ndarray, y: np.ndarray, trees: int = 30, depth: int = 3, penalty: float = 0.002, seed: int = 5) -> Ensemble:
-    """Boost, extract, select; then move the log-odds so that the best balanced cut scores 0.3."""
+    """Boost, extract, select; then move the log-odds so that the best balanced cut scores 0.3.
+
+    With one label, or too few rows for any rule, the score is a constant.
+    """
     if len(set(y.tolist())) < 2:
         return Ensemble((), (), 3.0 if len(y) and y[0] == 1 else 0.0)
     random = np.random.default_rng(seed)
@@ -164,6 +167,8 @@ def fit(x: np.ndarray, y: np.ndarray, trees: int = 30, depth: int = 3, penalty:
             if path not in inner:
                 z += 0.3 * np.clip(4 * residual[part][rows].mean(), -2, 2) * holds(rule, x)
     rules = list(found)
+    if not rules:
+        return Ensemble((), (), float(np.log(y.mean() / (1 - y.mean()))))
     hits = np.stack([holds(r, x) for r in rules], 1).astype(np.float64)
     # Rules that hold for the same rows are one rule.
     _, first = np.unique(hits, axis=1, return_index=True)

@@ -118,11 +118,10 @@ class Cnn:
                 z += (words @ f[k])[at[starts + k]]
             best.append(np.maximum.reduceat(z, cuts, axis=0))
             if places:
-                spot = np.full((len(cuts), FILTERS), -1)
                 row = np.repeat(np.arange(len(cuts)), t.count)
                 r, c = np.nonzero(z == best[-1][row])
-                spot[row[r][::-1], c[::-1]] = starts[r][::-1]
-                where.append(spot)
+                _, earliest = np.unique(row[r] * FILTERS + c, return_index=True)
+                where.append(starts[r[earliest]].reshape(-1, FILTERS))
         return np.concatenate(best, 1) + self.bias, np.concatenate(where, 1) if places else None
 
     def logits(self, t: Texts) -> np.ndarray:
