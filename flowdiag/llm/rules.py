@@ -69,9 +69,11 @@ class Rule:
     reject: Callable[[dict[str, Column]], Column]
 
 
-def _per_word(count: Column, m: dict[str, Column], limit: float) -> Column:
-    return count > limit * m["n_words"]
-
+#: The base rule in its two halves, so that the cheap one can go first.
+BASE = (
+    Rule("few_words", lambda m: m["n_words"] < 20),
+    Rule("repeats", lambda m: 100 * m["n_repeat_words"] > 30 * m["n_words"]),
+)
 
 #: Beside the base rule; every limit is far outside clean prose.
 RULES = (
@@ -83,7 +85,7 @@ RULES = (
 
 
 def base_failed(m: dict[str, Column]) -> Column:
-    return (m["n_words"] < 20) | (100 * m["n_repeat_words"] > 30 * m["n_words"])
+    return BASE[0].reject(m) | BASE[1].reject(m)
 
 
 def measures(docs: DataFrame, text: str = "text") -> DataFrame:
@@ -100,21 +102,24 @@ def measures(docs: DataFrame, text: str = "text") -> DataFrame:
     )
 
 
-def _raw(text: Column) -> dict[str, Column]:
-    """Each measure straight from the text, as a rule on its own would have to compute it."""
-    ws = common.words(text)
+def _lazy(text: Column, ws: Column) -> dict[str, Column]:
+    """Each measure as an expression of text and its words; only those that are reached are formed."""
     return {
         "n_words": F.size(ws).cast("long"),
-        "n_repeat_words": common.let(ws, n_repeat_words),
+        "n_repeat_words": n_repeat_words(ws),
         "word_chars": word_chars(text),
         "n_symbols": n_symbols(text),
         "n_dup_lines": n_dup_lines(text),
         "n_lines": F.size(F.split(text, "\n")),
-        "n_bangs": F.length(F.regexp_replace(text, "[^!]+", "")),
+        "n_bangs": n_bangs(text),
     }
 
 
-def plan_cascade(docs: DataFrame, rules: tuple[Rule, ...] = RULES, sample_rows: int = 400) -> list[dict]:
+def n_bangs(text: Column) -> Column:
+    return F.length(F.regexp_replace(text, "[^!]+", ""))
+
+
+def plan_cascade(docs: DataFrame, rules: tuple[Rule, ...] = BASE + RULES, sample_rows: int = 400) -> list[dict]:
     """Cost and selectivity of each rule on a sample of ``sample_rows`` rows, best rejection per cost first.
 
     The sample only sets the order in which rules are tried.
@@ -124,8 +129,9 @@ def plan_cascade(docs: DataFrame, rules: tuple[Rule, ...] = RULES, sample_rows:
         n = max(rows.count(), 1)
         found = []
         for rule in rules:
+            hit = common.let(common.words(F.col("text")), lambda ws, rule=rule: rule.reject(_lazy(F.col("text"), ws)))
             began = time.perf_counter()
-            bad = rows.select(F.sum(F.coalesce(rule.reject(_raw(F.col("text"))), F.lit(False)).cast("long")).alias("bad")).first()["bad"] or 0
+            bad = rows.select(F.sum(hit.cast("long")).alias("bad")).first()["bad"] or 0
             cost = time.perf_counter() - began
             found.append({"rule": rule, "cost": cost / n, "selectivity": bad / n, "gain": (bad + 1) / (n + 2) / max(cost, 1e-9)})
     finally:
@@ -135,19 +141,18 @@ def plan_cascade(docs: DataFrame, rules: tuple[Rule, ...] = RULES, sample_rows:
 
 def cascade(order: list[Rule], m: dict[str, Column]) -> Column:
     """Name of the rule that rejects, null if none does; later rules are not evaluated after a hit."""
-    out = F.when(base_failed(m), F.lit("base"))
-    for rule in order:
+    out = F.when(order[0].reject(m), F.lit(order[0].name))
+    for rule in order[1:]:
         out = out.when(rule.reject(m), F.lit(rule.name))
     return out
 
 
 def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES, order: list[Rule] | None = None) -> DataFrame:
-    """doc_id, text, measures, ``base_failed`` and ``kept``."""
+    """doc_id, text, all measures, ``base_failed`` and ``kept``."""
     if order is None:
-        order = [x["rule"] for x in plan_cascade(docs, rules)]
+        order = [x["rule"] for x in plan_cascade(docs, BASE + rules)]
     measured = measures(common.texts(docs))
-    m = {c: F.col(c) for c in measured.columns}
-    m |= {"n_lines": F.size(F.split("text", "\n")), "n_bangs": F.length(F.regexp_replace("text", "[^!]+", ""))}
+    m = {c: F.col(c) for c in measured.columns} | {"n_lines": F.size(F.split("text", "\n")), "n_bangs": n_bangs(F.col("text"))}
     return measured.select(*measured.columns, base_failed(m).alias("base_failed"), cascade(order, m).isNull().alias("kept"))
 
 
@@ -158,12 +163,13 @@ def verdicts(docs: DataFrame) -> DataFrame:
 def keep_good(docs: DataFrame) -> DataFrame:
     """Filter form: the rows of docs, with their document columns, that every rule accepts.
 
-    Measures are formed inside the cascade, so a rejected row never computes a later rule's measure.
+    The words are split once; measures are formed inside the cascade, so a rejected row never computes a
+    later rule's measure.
     """
     text = F.coalesce("text", F.lit(""))
     order = [x["rule"] for x in plan_cascade(docs)]
-    m = _raw(text)
-    return docs.select(*common.DOC_COLUMNS).where(cascade(order, m).isNull())
+    kept = common.let(common.words(text), lambda ws: cascade(order, _lazy(text, ws)).isNull())
+    return docs.select(*common.DOC_COLUMNS).where(kept)
 
 
 ORACLE = """

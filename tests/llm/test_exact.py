@@ -252,13 +252,14 @@ def test_measures_match_brute_force(spark):
 def test_order_changes_no_verdict(spark, sf):
     docs = common.table(spark, sf, "documents")
     verdict = lambda order: {r["doc_id"]: r["kept"] for r in rules.judge(docs, order=order).select("doc_id", "kept").collect()}
-    a, b = verdict(list(rules.RULES)), verdict(list(reversed(rules.RULES)))
+    every = list(rules.BASE + rules.RULES)
+    a, b = verdict(every), verdict(every[::-1])
     assert a == b and {r["doc_id"] for r in rules.keep_good(docs).collect()} == {d for d, k in a.items() if k}
 
 
 def test_cascade_prefers_rejections_per_cost(spark, sf):
     plan = rules.plan_cascade(common.table(spark, sf, "documents"))
-    assert [x["gain"] for x in plan] == sorted((x["gain"] for x in plan), reverse=True) and len(plan) == len(rules.RULES)
+    assert [x["gain"] for x in plan] == sorted((x["gain"] for x in plan), reverse=True) and len(plan) == len(rules.BASE + rules.RULES)
 
 
 def test_clean_documents_stay(spark, sf):
