@@ -119,6 +119,10 @@ def n_bangs(text: Column) -> Column:
     return F.length(F.regexp_replace(text, "[^!]+", ""))
 
 
+def _alone(rule: Rule, text: Column) -> Column:
+    return common.let(common.words(text), lambda ws: rule.reject(_lazy(text, ws)))
+
+
 def plan_cascade(docs: DataFrame, rules: tuple[Rule, ...] = BASE + RULES, sample_rows: int = 400) -> list[dict]:
     """Cost and selectivity of each rule on a sample of ``sample_rows`` rows, best rejection per cost first.
 
@@ -129,7 +133,7 @@ def plan_cascade(docs: DataFrame, rules: tuple[Rule, ...] = BASE + RULES, sample
         n = max(rows.count(), 1)
         found = []
         for rule in rules:
-            hit = common.let(common.words(F.col("text")), lambda ws, rule=rule: rule.reject(_lazy(F.col("text"), ws)))
+            hit = _alone(rule, F.col("text"))
             began = time.perf_counter()
             bad = rows.select(F.sum(hit.cast("long")).alias("bad")).first()["bad"] or 0
             cost = time.perf_counter() - began
