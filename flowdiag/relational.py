@@ -379,28 +379,32 @@ def win_ranks(t: Tables) -> DataFrame:
     return t.part.select("p_partkey", F.rank().over(w).alias("r"), F.dense_rank().over(w).alias("d"), F.round(F.percent_rank().over(w), 6).alias("p"), F.round(F.cume_dist().over(w), 6).alias("cd"), F.ntile(4).over(Window.partitionBy("p_brand").orderBy("p_size", "p_partkey")).alias("q"))
 
 
-_U, _US = Window.partitionBy("user_id").orderBy("ts", "event_id"), "(PARTITION BY user_id ORDER BY ts, event_id"
+def _by_user() -> Window:
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
+
+
+_US = "(PARTITION BY user_id ORDER BY ts, event_id"
 
 
 @query("win_lag_lead", f"SELECT event_id, lag(value) OVER {_US}) AS before, lead(value, 2, 0) OVER {_US}) AS later FROM events")
 def win_lag_lead(t: Tables) -> DataFrame:
-    return t.events.select("event_id", F.lag("value").over(_U).alias("before"), F.lead("value", 2, 0.0).over(_U).alias("later"))
+    return t.events.select("event_id", F.lag("value").over(_by_user()).alias("before"), F.lead("value", 2, 0.0).over(_by_user()).alias("later"))
 
 
 @query("win_first_last_nth", f"SELECT event_id, first_value(value) OVER {_US} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS f, last_value(value) OVER {_US} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS l, nth_value(value, 2) OVER {_US} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS s FROM events")
 def win_first_last_nth(t: Tables) -> DataFrame:
-    w = _U.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    w = _by_user().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     return t.events.select("event_id", F.first("value").over(w).alias("f"), F.last("value").over(w).alias("l"), F.nth_value("value", 2).over(w).alias("s"))
 
 
 @query("win_running_sum", f"SELECT event_id, (sum({M('value')}) OVER {_US} ROWS UNBOUNDED PRECEDING))::DOUBLE AS s FROM events")
 def win_running_sum(t: Tables) -> DataFrame:
-    return t.events.select("event_id", F.sum(money("value")).over(_U.rowsBetween(Window.unboundedPreceding, 0)).cast("double").alias("s"))
+    return t.events.select("event_id", F.sum(money("value")).over(_by_user().rowsBetween(Window.unboundedPreceding, 0)).cast("double").alias("s"))
 
 
 @query("win_moving_avg", f"SELECT event_id, round(avg(value) OVER {_US} ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 6) AS a FROM events")
 def win_moving_avg(t: Tables) -> DataFrame:
-    return t.events.select("event_id", F.round(F.avg("value").over(_U.rowsBetween(-2, 0)), 6).alias("a"))
+    return t.events.select("event_id", F.round(F.avg("value").over(_by_user().rowsBetween(-2, 0)), 6).alias("a"))
 
 
 @query("win_range_interval", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) // 1000000 RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS n FROM events")
@@ -416,9 +420,9 @@ def win_share(t: Tables) -> DataFrame:
 
 @query("win_gaps_islands", f"SELECT user_id, g, count(*) AS n FROM (SELECT user_id, sum(CASE WHEN gap > INTERVAL 1 DAY THEN 1 ELSE 0 END) OVER {_US} ROWS UNBOUNDED PRECEDING)::BIGINT AS g FROM (SELECT *, ts - lag(ts) OVER {_US}) AS gap FROM events)) GROUP BY 1, 2")
 def win_gaps_islands(t: Tables) -> DataFrame:
-    gap = c("ts") - F.lag("ts").over(_U)
+    gap = c("ts") - F.lag("ts").over(_by_user())
     marked = t.events.withColumn("new", F.coalesce((gap > F.expr("interval 1 day")).cast("int"), lit(0)))
-    return marked.withColumn("g", F.sum("new").over(_U.rowsBetween(Window.unboundedPreceding, 0))).groupBy("user_id", "g").agg(F.count(lit(1)).alias("n"))
+    return marked.withColumn("g", F.sum("new").over(_by_user().rowsBetween(Window.unboundedPreceding, 0))).groupBy("user_id", "g").agg(F.count(lit(1)).alias("n"))
 
 
 @query("win_topk_per_group", "SELECT l_suppkey, l_extendedprice FROM (SELECT l_suppkey, l_extendedprice, row_number() OVER (PARTITION BY l_suppkey ORDER BY l_extendedprice DESC) AS r FROM lineitem) WHERE r <= 3")
@@ -536,7 +540,7 @@ def _basket(t: Tables) -> DataFrame:
     return t.lineitem.groupBy(c("l_orderkey").alias("k")).agg(F.sort_array(F.collect_list("l_suppkey")).alias("s"), F.sort_array(F.collect_list(c("l_linenumber").cast("long"))).alias("n"))
 
 
-def text(array) -> F.Column:
+def text(array):
     return F.array_join(F.transform(array, lambda x: x.cast("string")), ",")
 
 
