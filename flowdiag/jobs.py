@@ -195,14 +195,14 @@ _tree("tree_miner_unbalanced", mu=0, rho=0)
 _tree("tree_miner_clustered", clustered=True, n_merge=8, n_project=8)
 _tree("tree_miner_relational", strategy="relational")
 
-_BRAND_LIMIT = "(SELECT floor(0.001 * count(DISTINCT tid))::BIGINT FROM tx)"
-_BRAND_SQL = itemset_sql(f"{BRANDS}, f1 AS (SELECT item, count(*) AS support, row_number() OVER (ORDER BY count(*) DESC, item) - 1 AS code FROM tx GROUP BY item HAVING count(*) > {_BRAND_LIMIT}), o AS MATERIALIZED (SELECT tid, code FROM tx JOIN f1 USING (item))", _BRAND_LIMIT, 5)
+_BRAND_LIMIT = "(SELECT floor(0.005 * count(DISTINCT tid))::BIGINT FROM tx)"
+_BRAND_SQL = itemset_sql(f"{BRANDS}, f1 AS (SELECT item, count(*) AS support, row_number() OVER (ORDER BY count(*) DESC, item) - 1 AS code FROM tx GROUP BY item HAVING count(*) > {_BRAND_LIMIT}), o AS MATERIALIZED (SELECT tid, code FROM tx JOIN f1 USING (item))", _BRAND_LIMIT, 6)
 
 
 @query("tree_miner_brands", _BRAND_SQL)
 def tree_miner_brands(t: Tables) -> DataFrame:
     tx = src.brand_baskets(t.lineitem, t.part)
-    return forest.mine_tree(tx, threshold(tx, 0.001))
+    return forest.mine_tree(tx, threshold(tx, 0.005))
 
 
 # ---- level-wise miner ----------------------------------------------------------------------------

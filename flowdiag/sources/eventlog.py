@@ -1,4 +1,4 @@
-"""Task and stage metrics from Spark event logs, with an explicit schema."""
+"""Task and stage metrics from Spark event logs (``spark.eventLog.compress=false``), with an explicit schema."""
 
 from __future__ import annotations
 

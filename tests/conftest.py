@@ -16,7 +16,7 @@ def spark(tmp_path_factory):
         SparkSession.builder.master("local[8]").appName("flowdiag-tests").config("spark.driver.memory", "6g").config("spark.sql.shuffle.partitions", "8")
         .config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC")
         .config("spark.checkpoint.dir", str(shared)).config("spark.sql.warehouse.dir", str(shared / "warehouse"))
-        .config("spark.eventLog.enabled", "true").config("spark.eventLog.dir", f"file://{tmp_path_factory.mktemp('events')}").config("spark.eventLog.buffer.kb", "1k").getOrCreate()
+        .config("spark.eventLog.enabled", "true").config("spark.eventLog.dir", f"file://{tmp_path_factory.mktemp('events')}").config("spark.eventLog.buffer.kb", "1k").config("spark.eventLog.compress", "false").getOrCreate()
     )
     session.sparkContext.setLogLevel("OFF")
     yield session
