@@ -1,8 +1,9 @@
 """Packing documents into token windows by multiway differencing.
 
 Every task packs what it streams: documents are tokenised, whole windows are cut off long documents,
-and the remainders, cut into pieces of at most ``grain`` tokens, are collected in blocks.  A block of
-T tokens needs at least m = ceil(T / window) windows.  Each piece starts as a partial partition (one
+and the remainders, cut into pieces of at most ``grain`` tokens, are collected in blocks.  A block ends
+``slack`` tokens a window short of a whole number of windows (a piece is cut there), which leaves the
+differencing just enough room to fit.  A block of T tokens needs at least m = ceil(T / window) windows.  Each piece starts as a partial partition (one
 filled window, m - 1 empty ones); the two partial partitions with the largest spread are merged with
 opposing imbalances (fullest beside emptiest) until one is left, whose windows are near-equal.  If
 one exceeds the capacity, m rises by one and the block is differenced again.
@@ -116,34 +117,38 @@ def word_ids(path: str) -> WordIds:
 def difference(sizes: list[int], m: int) -> list[list[int]]:
     """Indices of sizes in m groups of near-equal sum, by merging partial partitions of largest spread.
 
-    A partial partition lists (load, items) in falling order of load; loads are kept relative to the
-    smallest, so its spread is the first entry.
+    A partial partition lists its filled windows in falling order of load; loads are kept relative to the
+    smallest window (0 while one is empty), so its spread is the first entry.
     """
     if m == 1:
         return [list(range(len(sizes)))]
-    heap = []
-    for i, s in enumerate(sizes):
-        loads = np.zeros(m, np.int64)
-        loads[0] = s
-        heap.append((-s, i, loads, [i, *[None] * (m - 1)]))
+    heap = [(-s, i, np.array([s]), [i]) for i, s in enumerate(sizes)]
     heapq.heapify(heap)
     while len(heap) > 1:
         _, i, a, x = heapq.heappop(heap)
         _, _, b, y = heapq.heappop(heap)
-        sums = a + b[::-1]
-        # Items are joined as nested pairs and read out once at the end.
-        joined = [p if q is None else q if p is None else (p, q) for p, q in zip(x, reversed(y))]
+        # Fullest beside emptiest: only the windows beyond m meet, a's last with b's last in reverse.
+        over = max(0, len(a) + len(b) - m)
+        sums = np.concatenate([a, b[: len(b) - over]])
+        items = x + y[: len(y) - over]
+        if over:
+            # b's smallest `over` windows join a's smallest ones, the smallest beside the largest.
+            sums[len(a) - over : len(a)] += b[len(b) - over :][::-1]
+            for k, q in zip(range(len(a) - over, len(a)), reversed(y[len(y) - over :])):
+                items[k] = (items[k], q)
         order = np.argsort(-sums, kind="stable")
-        sums = sums[order] - sums[order[-1]]
-        heapq.heappush(heap, (-int(sums[0]), i, sums, [joined[k] for k in order]))
+        sums = sums[order]
+        if len(sums) == m:
+            sums -= sums[-1]
+        heapq.heappush(heap, (-int(sums[0]), i, sums, [items[k] for k in order.tolist()]))
     out = []
-    for tree in heap[0][3] if heap else [None] * m:
+    for tree in heap[0][3] if heap else []:
         group, todo = [], [tree]
         while todo:
             t = todo.pop()
             if isinstance(t, tuple):
                 todo += (t[1], t[0])
-            elif t is not None:
+            else:
                 group.append(t)
         out.append(group)
     return out
@@ -165,8 +170,8 @@ PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long,
 class Packer:
     """Collects pieces of one task and lays out windows block by block."""
 
-    def __init__(self, window: int, grain: int, block_windows: int, first_id: int) -> None:
-        self.window, self.grain, self.full, self.next_id = window, grain, block_windows * window, first_id
+    def __init__(self, window: int, grain: int, block_windows: int, first_id: int, slack: int = 8) -> None:
+        self.window, self.grain, self.full, self.next_id = window, grain, block_windows * (window - slack), first_id
         self.pieces: list[tuple] = []  # doc_id, start, length, crc, doc_tokens
         self.tokens = 0
         self.rows: list[tuple] = []
@@ -178,12 +183,12 @@ class Packer:
             self.next_id += 1
             start += self.window
         while start < n:
-            stop = min(n, start + self.grain)
+            stop = min(n, start + self.grain, start + self.full - self.tokens)
             self.pieces.append((doc_id, start, stop - start, zlib.crc32(ids[start:stop].tobytes()), n))
             self.tokens += stop - start
             start = stop
-        if self.tokens >= self.full:
-            self.flush()
+            if self.tokens == self.full:
+                self.flush()
 
     def flush(self) -> None:
         if not self.pieces:
@@ -203,7 +208,7 @@ class Packer:
         return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names)
 
 
-def pack(docs: DataFrame, tokenizer_file: str, window: int = WINDOW, grain: int = 256, block_windows: int = 64) -> DataFrame:
+def pack(docs: DataFrame, tokenizer_file: str, window: int = WINDOW, grain: int = 256, block_windows: int = 128) -> DataFrame:
     """One row a piece: document, place in it, checksum of its ids, and place in its sequence."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
