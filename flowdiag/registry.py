@@ -6,6 +6,8 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from flowdiag.ship import ship
+
 
 class Tables:
     """The tables of a folder as attributes, read lazily."""
@@ -32,7 +34,14 @@ class Registry:
         return add
 
     def queries(self) -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-        return {k: (lambda spark, sf_dir, body=v: body(Tables(spark, sf_dir))) for k, v in self.bodies.items()}
+        def runnable(body: Callable[[Tables], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
+            def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+                ship(spark)
+                return body(Tables(spark, sf_dir))
+
+            return run
+
+        return {k: runnable(v) for k, v in self.bodies.items()}
 
     def oracle_sql(self) -> dict[str, str]:
         return dict(self.sql)
