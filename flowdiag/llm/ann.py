@@ -26,10 +26,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from flowdiag.ship import ship
+
 from . import common
 
 
 def usable(vectors: DataFrame, key: str, vector: str, dim: int) -> DataFrame:
+    ship(vectors.sparkSession)
     v = F.col(vector)
     fine = (F.size(v) == dim) & F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists(v, lambda x: x != 0)
     return vectors.select(F.col(key).cast("long").alias("vec_id"), v.cast("array<double>").alias("v")).where(F.coalesce(fine, F.lit(False)))

@@ -16,6 +16,8 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from flowdiag.ship import ship
+
 #: The six ASCII white-space characters that end a word.
 WHITE = "[\\x20\\x09-\\x0D]"
 BLANKS = " \t\n\x0b\x0c\r"
@@ -29,7 +31,8 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def texts(docs: DataFrame) -> DataFrame:
-    """``(doc_id, text)`` with null texts made empty."""
+    """``(doc_id, text)`` with null texts made empty; the package reaches the executors with it."""
+    ship(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
 
 

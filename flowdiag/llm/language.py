@@ -27,6 +27,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from flowdiag.ship import ship
+
 from . import common
 
 HIDDEN, LENGTH = 10, 24  # byte 0 stands for white space and fills rows up
@@ -203,6 +205,7 @@ def training_rows(docs: DataFrame, per_class: int) -> list[tuple[str, str]]:
 
 def identify(docs: DataFrame, model: BiGru | None) -> DataFrame:
     """(doc_id, lang_pred, score)."""
+    ship(docs.sparkSession)
     letters = F.coalesce(F.col("text").rlike("\\p{L}"), F.lit(False))
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.when(letters, F.col("text")).alias("text"))
     schema = "doc_id long, lang_pred string, score double"
