@@ -83,11 +83,16 @@ def plan_mix(rows: DataFrame, seed: int = 11, weights: tuple[float, ...] = WEIGH
     ranked = _ranked(rows, goal, seed, cap)
 
     bins = ranked.groupBy("source", "_bin").agg(F.sum("size").alias("_words"), F.sum(F.col("size") * F.col("_sure")).alias("_certain"), F.first("target").alias("_target"))
-    upto = Window.partitionBy("source").orderBy("_bin")
-    whole = Window.partitionBy("source")
-    bins = bins.select("source", "_bin", (F.sum("_words").over(upto) - F.col("_words")).alias("_start"), (F.col("_target") - F.sum("_certain").over(whole)).alias("_rest"))
-    edge = bins.where((F.col("_start") < F.col("_rest")) & (F.col("_bin") < BINS))
-    edge = edge.groupBy("source").agg(F.max("_bin").alias("_edge"), F.max_by("_start", "_bin").alias("_start"), F.first("_rest").alias("_rest"))
+    # One row a source with its bins in order; the fold stops moving the edge once the target is reached.
+    per_source = bins.groupBy("source").agg(F.array_sort(F.collect_list(F.struct("_bin", "_words"))).alias("_bins"), (F.first("_target") - F.sum("_certain")).alias("_rest"))
+    start = F.struct(F.lit(0).cast("long").alias("sum"), F.lit(None).cast("int").alias("bin"), F.lit(None).cast("long").alias("start"))
+
+    def step(acc: Column, x: Column) -> Column:
+        open_ = (acc["sum"] < F.col("_rest")) & (x["_bin"] < BINS)
+        return F.struct((acc["sum"] + x["_words"]).alias("sum"), F.when(open_, x["_bin"]).otherwise(acc["bin"]).alias("bin"), F.when(open_, acc["sum"]).otherwise(acc["start"]).alias("start"))
+
+    edge = per_source.select("source", "_rest", F.aggregate("_bins", start, step).alias("_e")).where(F.col("_e.bin").isNotNull())
+    edge = edge.select("source", F.col("_e.bin").alias("_edge"), F.col("_e.start").alias("_start"), "_rest")
     edge = common.stored(edge).withColumnRenamed("source", "_s")
 
     # Only the bin in which the target is reached is sorted: the last document of which at least half fits.
