@@ -92,6 +92,23 @@ def r6(df: DataFrame, *names: str) -> DataFrame:
     return df.withColumns({n: F.round(n, 6) for n in names})
 
 
+@query("scan_eventlog", "SELECT 'local-1' AS run_id, (user_id % 8)::VARCHAR AS executor_id, event_id AS task_id, floor(value)::BIGINT AS run_ms, floor(value * 2)::BIGINT AS shuffle_read_bytes FROM events")
+def scan_eventlog(t: Tables) -> DataFrame:
+    """Task metrics read from event-log lines, which are written here from the event table."""
+    from flowdiag.sources import eventlog
+
+    run = F.floor("value")
+    line = F.struct(
+        F.lit("SparkListenerTaskEnd").alias("Event"), F.lit(1).alias("Stage ID"), F.lit(0).alias("Stage Attempt ID"),
+        F.struct(F.col("event_id").alias("Task ID"), (F.col("user_id") % 8).cast("string").alias("Executor ID"), F.lit(False).alias("Failed")).alias("Task Info"),
+        F.struct(run.alias("Executor Run Time"), F.struct(F.floor(F.col("value") * 2).alias("Local Bytes Read"), F.lit(0).alias("Remote Bytes Read")).alias("Shuffle Read Metrics")).alias("Task Metrics"),
+    )
+    folder = f"{storage.shared_folder(t.spark)}/eventlog_v2_local-1"
+    # Text parts stand in for the log's files.
+    t.events.select(F.to_json(line)).write.text(folder)
+    return eventlog.tasks(t.spark, folder, "part-*").select("run_id", "executor_id", "task_id", "run_ms", "shuffle_read_bytes")
+
+
 # ---- parallelism and variation -------------------------------------------------------------------
 
 

@@ -188,6 +188,15 @@ def _tree(name: str, **options) -> None:
         return forest.mine_tree(tx, threshold(tx), **options)
 
 
+@query("udf_grouped_map", f"WITH {SENTENCES}, {_levels('o', '(SELECT m FROM lim)', 6)} " + " UNION ALL ".join(f"SELECT array_to_string(s, ',') AS itemset, support FROM l{k}" for k in range(2, 7)))
+def udf_grouped_map(t: Tables) -> DataFrame:
+    """Projection of each conditioned tree in one Python group."""
+    _, paths, n = coded(t)
+    merged = forest.merge(forest.split_by_prefix(forest.counted(paths), 2))
+    trees = forest.merge_conditioned(forest.condition(merged, 1), n)
+    return forest.project(trees, n).select(joined("itemset").alias("itemset"), "support")
+
+
 _tree("tree_miner")
 _tree("tree_miner_mu1", mu=1)
 _tree("tree_miner_mu3_rho2", mu=3, rho=2)

@@ -73,6 +73,16 @@ def sink_bucketed(t: Tables) -> DataFrame:
     return o.hint("merge").join(li, c("o_orderkey") == c("l_orderkey")).groupBy("o_orderkey").agg(F.count(lit(1)).alias("n"))
 
 
+@query("sink_noop", "SELECT count(*) AS n FROM orders")
+def sink_noop(t: Tables) -> DataFrame:
+    """The bench sink runs the plan and keeps nothing; the count comes from an observation on the way."""
+    from pyspark.sql import Observation
+
+    seen = Observation()
+    t.orders.observe(seen, F.count(lit(1)).alias("n")).write.format("noop").mode("overwrite").save()
+    return t.spark.createDataFrame([(seen.get["n"],)], "n long")
+
+
 @query("sink_itemsets", "SELECT p_brand AS itemset, count(*) AS support FROM part GROUP BY 1")
 def sink_itemsets(t: Tables) -> DataFrame:
     return storage.keep(t.part.groupBy(c("p_brand").alias("itemset")).agg(F.count(lit(1)).alias("support")))
@@ -609,11 +619,13 @@ def fn_cast(t: Tables) -> DataFrame:
     return t.orders.select("o_orderkey", c("o_orderkey").cast("int").alias("i"), c("o_totalprice").cast("decimal(18,1)").cast("double").alias("d"), c("o_orderkey").cast("string").alias("s"), c("o_orderdate").cast("date").alias("dt"), c("o_orderpriority").try_cast("int").alias("bad"))
 
 
-@query("fn_bitmap", "SELECT l_suppkey, count(DISTINCT l_orderkey) AS orders FROM lineitem GROUP BY 1")
-def fn_bitmap(t: Tables) -> DataFrame:
-    """Exact distinct counts by bitmaps."""
-    bits = t.lineitem.groupBy("l_suppkey", F.bitmap_bucket_number("l_orderkey").alias("b")).agg(F.bitmap_count(F.bitmap_construct_agg(F.bitmap_bit_position("l_orderkey"))).alias("n"))
-    return bits.groupBy("l_suppkey").agg(F.sum("n").alias("orders"))
+@query("fn_hash_bitmap", "SELECT l_suppkey, count(DISTINCT l_orderkey) AS orders, true AS hashed FROM lineitem GROUP BY 1")
+def fn_hash_bitmap(t: Tables) -> DataFrame:
+    """Exact distinct counts by bitmaps; hashes of equal keys agree."""
+    bits = t.lineitem.groupBy("l_suppkey", F.bitmap_bucket_number("l_orderkey").alias("b")).agg(
+        F.bitmap_count(F.bitmap_construct_agg(F.bitmap_bit_position("l_orderkey"))).alias("n"), F.count_distinct(F.xxhash64("l_suppkey"), F.crc32(c("l_suppkey").cast("string").cast("binary"))).alias("h")
+    )
+    return bits.groupBy("l_suppkey").agg(F.sum("n").alias("orders"), (F.max("h") == 1).alias("hashed"))
 
 
 # ---- subqueries and recursion -------------------------------------------------------------------

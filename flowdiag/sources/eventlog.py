@@ -16,15 +16,19 @@ _LINE = """`Event` string, `Stage ID` int, `Stage Attempt ID` int,
 `Stage Info` struct<`Stage ID`: int, `Stage Name`: string, `Number of Tasks`: int, `Submission Time`: long, `Completion Time`: long>"""
 
 
-def lines(spark: SparkSession, folder: str) -> DataFrame:
-    """Event rows of all logs below folder; other files (application status) hold no events."""
-    reader = spark.read.schema(_LINE).option("recursiveFileLookup", "true").option("pathGlobFilter", "{events_*,local-*,app-*}")
+#: Names of log files; other files beside them (application status) hold no events.
+LOGS = "{events_*,local-*,app-*}"
+
+
+def lines(spark: SparkSession, folder: str, names: str = LOGS) -> DataFrame:
+    """Event rows of all logs below folder."""
+    reader = spark.read.schema(_LINE).option("recursiveFileLookup", "true").option("pathGlobFilter", names)
     return reader.json(folder).withColumn("run_id", F.regexp_extract(F.input_file_name(), "((?:local|app|application)-[0-9-]+)", 1))
 
 
-def tasks(spark: SparkSession, folder: str) -> DataFrame:
+def tasks(spark: SparkSession, folder: str, names: str = LOGS) -> DataFrame:
     """TaskMetric rows."""
-    e = lines(spark, folder).where(F.col("Event") == "SparkListenerTaskEnd")
+    e = lines(spark, folder, names).where(F.col("Event") == "SparkListenerTaskEnd")
     info, m = (lambda k: F.col("Task Info").getField(k)), (lambda k: F.col("Task Metrics").getField(k))
     of = lambda group, k: F.coalesce(m(group).getField(k), F.lit(0))
     return e.select(
