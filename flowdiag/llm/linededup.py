@@ -96,10 +96,24 @@ class Cuckoo:
         buckets = 64
         while buckets * cls.SLOTS * 0.8 < len(keys):
             buckets *= 2
-        while not (out := cls(buckets)).insert(keys):
+        while not (out := cls(buckets))._fill(keys):
             buckets *= 2
         return out
 
+    def _fill(self, keys: np.ndarray) -> bool:
+        """Insert into an empty filter: all at once into first, then second buckets; the rest one by one."""
+        mark, *buckets = self._places(keys)
+        load, left = np.zeros(len(self.table), np.int64), np.arange(len(mark))
+        for bucket in buckets:
+            order = left[np.argsort(bucket[left], kind="stable")]
+            b = bucket[order].astype(np.int64)
+            rank = np.arange(len(b)) - np.searchsorted(b, b)
+            fits = load[b] + rank < self.SLOTS
+            self.table[b[fits], (load[b] + rank)[fits]] = mark[order[fits]]
+            np.add.at(load, b[fits], 1)
+            left = order[~fits]
+        return self.insert(np.asarray(keys)[left])
+
     def dump(self) -> bytes:
         return struct.pack("<q", len(self.table)) + self.table.tobytes()
 
