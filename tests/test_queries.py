@@ -3,6 +3,7 @@
 import glob
 import importlib.util
 import os
+import sys
 
 import duckdb
 import pytest
@@ -45,8 +46,7 @@ def test_entry(spark):
 
 
 def test_without_the_corpus_part(monkeypatch):
-    real = importlib.util.find_spec
-    monkeypatch.setattr(importlib.util, "find_spec", lambda n, *a: None if n == "flowdiag.llm" else real(n, *a))
+    monkeypatch.setitem(sys.modules, "flowdiag.llm.queries", None)
     spec = importlib.util.spec_from_file_location("entry_alone", __spark_entry__.__file__)
     module = importlib.util.module_from_spec(spec)
     spec.loader.exec_module(module)
