@@ -22,7 +22,7 @@ def joined(array: str | Column) -> Column:
 
 
 def sentences(t: Tables) -> DataFrame:
-    return src.sentences(t.documents)
+    return src.sentences(src.spread(t.documents, "doc_id"))
 
 
 def threshold(tx: DataFrame, fraction: float = FRACTION) -> int:

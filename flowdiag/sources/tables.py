@@ -13,22 +13,35 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def spread(table: DataFrame, key: str) -> DataFrame:
+    """A stored table in fewer pieces than there are cores, dealt anew by key; a larger one as it is.
+
+    For heavy work on each row: one small file would otherwise keep a single core busy.
+    """
+    cores = table.sparkSession.sparkContext.defaultParallelism
+    return table if table.rdd.getNumPartitions() >= cores else table.repartition(cores, key)
+
+
 def letter_runs(text: Column) -> Column:
     return F.array_distinct(F.regexp_extract_all(F.lower(text), F.lit("\\p{L}+"), F.lit(0)))
 
 
 def sentences(docs: DataFrame) -> DataFrame:
-    """(tid, items): one transaction a sentence with letters; narrow."""
-    parts = docs.select("doc_id", F.posexplode(F.split("text", "[.\\n!?]+")).alias("pos", "sentence"))
-    return parts.select((F.col("doc_id") * SPREAD + F.col("pos")).alias("tid"), letter_runs(F.col("sentence")).alias("items")).where(F.size("items") > 0)
+    """(tid, items): one transaction a sentence with letters; narrow, and counting it forms no items."""
+    parts = docs.select("doc_id", F.posexplode(F.split("text", "[.\\n!?]+")).alias("pos", "sentence")).where(has_letter("sentence"))
+    return parts.select((F.col("doc_id") * SPREAD + F.col("pos")).alias("tid"), letter_runs(F.col("sentence")).alias("items"))
+
+
+def has_letter(text: str) -> Column:
+    return F.col(text).rlike("\\p{L}")
 
 
 def whole_documents(docs: DataFrame) -> DataFrame:
-    return docs.select(F.col("doc_id").alias("tid"), letter_runs(F.col("text")).alias("items")).where(F.size("items") > 0)
+    return docs.where(has_letter("text")).select(F.col("doc_id").alias("tid"), letter_runs(F.col("text")).alias("items"))
 
 
 def turns(conversations: DataFrame) -> DataFrame:
-    return conversations.select((F.col("conv_id") * SPREAD + F.col("turn")).alias("tid"), letter_runs(F.col("text")).alias("items")).where(F.size("items") > 0)
+    return conversations.where(has_letter("text")).select((F.col("conv_id") * SPREAD + F.col("turn")).alias("tid"), letter_runs(F.col("text")).alias("items"))
 
 
 def baskets(rows: DataFrame, tid: str, item: str) -> DataFrame:
