@@ -17,6 +17,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from flowdiag.ship import ship
+from flowdiag.sources.tables import spread
 
 #: The six ASCII white-space characters that end a word.
 WHITE = "[\\x20\\x09-\\x0D]"
@@ -27,7 +28,9 @@ DOC_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    """A table of the folder; the documents in at least as many pieces as there are cores."""
+    df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    return spread(df, "doc_id") if name == "documents" else df
 
 
 def texts(docs: DataFrame) -> DataFrame:

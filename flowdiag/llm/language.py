@@ -179,7 +179,7 @@ def split(column: pa.Array) -> tuple[list[str], np.ndarray, np.ndarray]:
     return common.coded_words(pc.replace_substring_regex(column, "([a-z])([.,;:!?%&$*#|]+)", r"\1 \2"))
 
 
-def fit(rows: list[tuple[str, str]], words_per_class: int = 6000, steps: int = 900, seed: int = 9) -> BiGru | None:
+def fit(rows: list[tuple[str, str]], words_per_class: int = 6000, steps: int = 500, seed: int = 9) -> BiGru | None:
     """rows: (text, language); every language trains on as many words, drawn as often as they occur."""
     languages = tuple(sorted({lang for _, lang in rows}))
     random = np.random.default_rng(seed)
