@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from flowdiag import jobs, storage
 from flowdiag.operators import balance, placement, report, stages
-from flowdiag.plans import sweep
+from flowdiag.plans import measure, sweep
 from flowdiag.plans.policy import ElasticSimilar, Fixed, LearnedEqual, Static
 from flowdiag.registry import Registry, Tables
 from flowdiag.sources import tables as src
@@ -334,10 +334,10 @@ def elastic_levels(t: Tables) -> DataFrame:
     from flowdiag.operators import levelwise
 
     _, paths, n = jobs.coded(t)
-    paths, rows = storage.keep(paths), []
+    paths, rows, read = storage.keep(paths), [], measure.text_bytes(t.documents)
     for n_input in (2, 16, 64):
         log: list = []
-        levelwise.mine_codes(paths, n, n_input, ElasticSimilar(cores=4), log=log)
+        levelwise.mine_codes(paths, n, n_input, ElasticSimilar(cores=4), log=log, read_bytes=read)
         rows += [(n_input, level, k, n_input) for level, *_, k in log]
     out = t.spark.createDataFrame(rows, "n_input int, level int, adaptive int, static int")
     return out.withColumn("saved", 1 - F.col("adaptive") / F.col("static"))
@@ -362,9 +362,9 @@ def x_sweep_levelwise(t: Tables) -> DataFrame:
     from flowdiag.operators import levelwise
 
     _, paths, n = jobs.coded(t)
-    paths, out = storage.keep(paths), None
+    paths, out, read = storage.keep(paths), None, measure.text_bytes(t.documents)
     for mode, policy in (("static", lambda k: Static(k)), ("adaptive", lambda k: ElasticSimilar(cores=4))):
-        one = sweep.run(t.spark, "levelwise", mode, lambda k: levelwise.mine_codes(paths, n, k, policy(k)), [4, 64], 1)
+        one = sweep.run(t.spark, "levelwise", mode, lambda k: levelwise.mine_codes(paths, n, k, policy(k), read_bytes=read), [4, 64], 1)
         out = one if out is None else out.unionByName(one)
     return out
 

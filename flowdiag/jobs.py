@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from flowdiag import storage
 from flowdiag.operators import encode, forest, layout, levelwise, ranker
+from flowdiag.plans import measure
 from flowdiag.plans.policy import ElasticSimilar, Fixed, LearnedEqual, Static
 from flowdiag.registry import Registry, Tables
 from flowdiag.sources import tables as src
@@ -264,7 +265,7 @@ def _eclat(name: str, n_input: int, policy) -> None:
     @query(name, MINED)
     def body(t: Tables) -> DataFrame:
         tx = sentences(t)
-        return levelwise.mine_levelwise(tx, threshold(tx), n_input, policy)
+        return levelwise.mine_levelwise(tx, threshold(tx), n_input, policy, read_bytes=measure.text_bytes(t.documents))
 
 
 _eclat("eclat", 16, None)

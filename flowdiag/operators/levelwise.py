@@ -77,8 +77,12 @@ def replication(lists: DataFrame) -> DataFrame:
     return lists.agg(F.count(F.lit(1)).alias("lists"), F.count_distinct("itemset").alias("itemsets"), F.sum(F.size("tids")).cast("long").alias("entries"))
 
 
-def mine_codes(paths: DataFrame, min_count: int, n_input: int = 16, policy: Policy | None = None, part: Column | None = None, log: list | None = None) -> DataFrame:
-    """(itemset array<int>, support) of length 2 and more; ``log`` gathers one row a level."""
+def mine_codes(paths: DataFrame, min_count: int, n_input: int = 16, policy: Policy | None = None, part: Column | None = None, log: list | None = None, read_bytes: int | None = None) -> DataFrame:
+    """(itemset array<int>, support) of length 2 and more; ``log`` gathers one row a level.
+
+    ``read_bytes`` is what the job reads before its first shuffle, for the policy's first selectivity; the
+    payload of the first tid lists stands in for it if it isn't given.
+    """
     policy, seen = policy or Static(None), []
     lists = storage.keep(verticalise(partitioned(paths, n_input, part)))
     out, level = None, 2
@@ -86,6 +90,8 @@ def mine_codes(paths: DataFrame, min_count: int, n_input: int = 16, policy: Poli
         candidates = storage.keep(extend(lists))
         counts = local_counts(candidates)
         input_bytes, written = measure.list_bytes(lists), measure.count_bytes(counts)
+        if level == 2 and read_bytes is not None:
+            input_bytes = read_bytes
         n = policy.next(level - 1, seen, n_input, input_bytes, written)
         frequent = storage.keep(global_counts(counts, n).where(F.col("support") > min_count))
         seen.append(Observation(n or 0, 0.0, input_bytes, written))
@@ -98,9 +104,9 @@ def mine_codes(paths: DataFrame, min_count: int, n_input: int = 16, policy: Poli
         level += 1
 
 
-def mine_levelwise(tx: DataFrame, min_count: int, n_input: int = 16, policy: Policy | None = None, part: Column | None = None) -> DataFrame:
+def mine_levelwise(tx: DataFrame, min_count: int, n_input: int = 16, policy: Policy | None = None, part: Column | None = None, read_bytes: int | None = None) -> DataFrame:
     """(itemset, size, support) of itemsets in more than ``min_count`` transactions."""
     items = storage.keep(encode.frequent_items(tx, min_count))
-    longer = mine_codes(encode.encode(tx, items), min_count, n_input, policy, part)
+    longer = mine_codes(encode.encode(tx, items), min_count, n_input, policy, part, read_bytes=read_bytes)
     ones = items.select(F.array("code").alias("itemset"), "support")
     return encode.decode(ones.unionByName(longer), items)
