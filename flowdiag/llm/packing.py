@@ -45,7 +45,7 @@ class WordIds:
     The table keeps all ids in one array, and for each word the place of its run there.
     """
 
-    def __init__(self, path: str, most: int = 500_000) -> None:
+    def __init__(self, path: str, most: int = 400_000) -> None:
         from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer, self.most = Tokenizer.from_file(path), most
@@ -69,11 +69,12 @@ class WordIds:
         runs, sizes = [], []
         for tokenizer, some in ((self.plain, plain), (self.tokenizer, even)):
             joined = [f" {PART} ".join(some[i : i + 256]) + f" {PART}" for i in range(0, len(some), 256)]
-            for e in tokenizer.encode_batch_fast(joined, add_special_tokens=False):
-                ids = np.array(e.ids, np.uint32)
-                at = np.flatnonzero(ids == self.part)
-                sizes.append(np.diff(at, prepend=-1) - 1)
-                runs.append(np.delete(ids, at))
+            for i in range(0, len(joined), 16):
+                for e in tokenizer.encode_batch_fast(joined[i : i + 16], add_special_tokens=False):
+                    ids = np.array(e.ids, np.uint32)
+                    at = np.flatnonzero(ids == self.part)
+                    sizes.append(np.diff(at, prepend=-1) - 1)
+                    runs.append(np.delete(ids, at))
         for e in self.tokenizer.encode_batch_fast(odd, add_special_tokens=False):
             runs.append(np.array(e.ids, np.uint32))
             sizes.append([len(runs[-1])])
@@ -108,6 +109,15 @@ class WordIds:
         return [stream[a:b] for a, b in zip(cuts, cuts[1:])]
 
 
+#: Bytes of text that a worker handles at once.
+SLICE = 3 << 20
+
+
+def tidy() -> None:
+    """Give Arrow's idle memory back between slices."""
+    pa.default_memory_pool().release_unused()
+
+
 @functools.lru_cache(1)
 def word_ids(path: str) -> WordIds:
     """One table for each Python worker, so later tasks find earlier tasks' words."""
@@ -214,10 +224,11 @@ def pack(docs: DataFrame, tokenizer_file: str, window: int = WINDOW, grain: int
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = word_ids(tokenizer_file)
         packer = Packer(window, grain, block_windows, TaskContext.get().partitionId() << 36)
-        for b in common.slices(batches, limit=4 << 20):
+        for b in common.slices(batches, limit=SLICE):
             for doc_id, ids in zip(b.column("doc_id").to_pylist(), words.ids(b.column("text"))):
                 packer.add(doc_id, np.append(ids, np.uint32(END)).astype("<u4"))
             yield packer.take()
+            tidy()
         packer.flush()
         yield packer.take()
 
