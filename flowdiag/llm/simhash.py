@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from . import common, graph
+from . import common, graph, neardup
 
 WIDTH, DISTANCE, PIVOTS = 4, 4, 24
 
@@ -151,7 +151,10 @@ def digest(docs: DataFrame) -> DataFrame:
 
 
 def keep_first(docs: DataFrame) -> DataFrame:
-    """Stage form: one document of each class stays, the one with the smallest doc_id (of repeated rows, all with it)."""
+    """Stage form: one document of each class stays, the one with the smallest doc_id (of repeated rows, all with it).
+
+    The stage's classes are those of ``neardup`` (five-word shingles, similarity 0.8), not the digest's.
+    """
     docs = docs.select(*common.DOC_COLUMNS)
-    gone = classes(docs).where(F.col("doc_id") != F.col("component_id")).select("doc_id")
+    gone = neardup.classes(docs).where(F.col("doc_id") != F.col("component_id")).select("doc_id")
     return docs.join(gone, "doc_id", "left_anti").select(*common.DOC_COLUMNS)
