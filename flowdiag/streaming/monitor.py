@@ -9,6 +9,7 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 from typing import Any
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -122,11 +123,11 @@ def st_incremental_items(t: Tables) -> DataFrame:
     return drained(items.groupBy("item").agg(F.count(F.lit(1)).alias("support")), "complete")
 
 
-_ALERTS = "stage string, task long, run_ms double, mean_ms double"
-
-
 def flag_late(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-    """Tasks over three times their stage's mean so far; the state is a count and a sum a stage."""
+    """Tasks over three times their stage's mean so far; the state is a count and a sum a stage.
+
+    Stragglers lift the mean themselves, so the query and the monitor use ``flag_slow``.
+    """
     n, total = state.get if state.exists else (0, 0.0)
     for rows in batches:
         mean = (total + rows["run_ms"].sum()) / max(n + len(rows), 1)
@@ -137,10 +138,45 @@ def flag_late(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) ->
     state.update((n, total))
 
 
+#: Bins of run times in ms: each 1 % wider than the last, from LEAST_MS on; times outside go to the end bins.
+GROWTH, LEAST_MS, BINS = 1.01, 1e-3, 3000
+
+_SLOW = "stage string, task long, run_ms double, median_ms double"
+_HISTOGRAM = "bins array<int>, counts array<long>"
+
+
+def flag_slow(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+    """Tasks over three times their stage's median so far.
+
+    The state is a histogram a stage, its filled bins only: at most BINS of them however long the
+    stream is, and two are merged by adding counts.  The median is within 0.5 % of a true one.
+    """
+    counts = np.zeros(BINS, np.int64)
+    if state.exists:
+        bins, filled = state.get
+        counts[np.asarray(bins, np.int64)] = filled
+    for rows in batches:
+        rows = rows[rows["run_ms"].notna()]
+        if not len(rows):
+            continue
+        at = np.floor(np.log(np.maximum(rows["run_ms"].to_numpy(float), LEAST_MS) / LEAST_MS) / np.log(GROWTH))
+        counts += np.bincount(np.minimum(at, BINS - 1).astype(np.int64), minlength=BINS)
+        total = np.cumsum(counts)
+        median = LEAST_MS * GROWTH ** (int(np.searchsorted(total, (total[-1] + 1) // 2)) + 0.5)
+        slow = rows[rows["run_ms"] > 3 * median]
+        if len(slow):
+            yield pd.DataFrame({"stage": key[0], "task": slow["task"], "run_ms": slow["run_ms"], "median_ms": median})
+    filled = np.flatnonzero(counts)
+    state.update((filled.tolist(), counts[filled].tolist()))
+
+
+def slow_tasks(live: DataFrame) -> DataFrame:
+    return live.groupBy("stage").applyInPandasWithState(flag_slow, _SLOW, _HISTOGRAM, "append", GroupStateTimeout.NoTimeout)
+
+
 @query("st_stateful_straggler")
 def st_stateful_straggler(t: Tables) -> DataFrame:
-    alerts = tasks(t).groupBy("stage").applyInPandasWithState(flag_late, _ALERTS, "n long, total double", "append", GroupStateTimeout.NoTimeout)
-    return drained(alerts, "append")
+    return drained(slow_tasks(tasks(t)), "append")
 
 
 @query("st_foreach_batch", "SELECT event_type AS stage, count(*) AS n, max(value) AS slowest FROM events GROUP BY 1")
@@ -163,6 +199,6 @@ def st_foreach_batch(t: Tables) -> DataFrame:
 
 def monitor(spark: SparkSession, live: DataFrame, alert: Callable[[DataFrame], None]) -> Any:
     """Run the straggler detector on a live task stream; ``alert`` gets each batch's findings."""
-    found = live.groupBy("stage").applyInPandasWithState(flag_late, _ALERTS, "n long, total double", "append", GroupStateTimeout.NoTimeout)
+    found = slow_tasks(live)
     folder = storage.shared_folder(spark)
     return found.writeStream.option("checkpointLocation", f"{folder}/state").foreachBatch(lambda batch, _: alert(batch)).start()
