@@ -170,6 +170,17 @@ _outer("join_right", "right")
 _outer("join_full", "full")
 
 
+def _outer_whole(name: str, how: str) -> None:
+    @query(name, f"SELECT c_custkey, count(o_orderkey) AS n FROM customer {how.upper()} JOIN orders ON c_custkey = o_custkey GROUP BY 1")
+    def body(t: Tables) -> DataFrame:
+        return t.customer.join(t.orders, c("c_custkey") == c("o_custkey"), how).groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"))
+
+
+_outer_whole("join_left_whole", "left")
+_outer_whole("join_right_whole", "right")
+_outer_whole("join_full_whole", "full")
+
+
 @query("join_semi", "SELECT o_orderkey FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem)")
 def join_semi(t: Tables) -> DataFrame:
     return t.orders.join(t.lineitem, c("o_orderkey") == c("l_orderkey"), "left_semi").select("o_orderkey")
