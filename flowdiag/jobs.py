@@ -249,28 +249,31 @@ def eclat_bitmap_2(t: Tables) -> DataFrame:
 @query("eclat_level_2", f"WITH {_PAIRS} SELECT x || ',' || y AS itemset, count(*) AS support FROM c2 GROUP BY 1 HAVING count(*) > (SELECT m FROM lim)")
 def eclat_level_2(t: Tables) -> DataFrame:
     lists, n = lists_of(t)
-    return levelwise.global_counts(levelwise.local_counts(levelwise.extend(lists)), PARTS).where(F.col("support") > n).select(joined("itemset").alias("itemset"), "support")
+    return levelwise.global_counts(levelwise.count_candidates(lists), PARTS).where(F.col("support") > n).select(joined("itemset").alias("itemset"), "support")
 
 
 @query("eclat_level_3", f"WITH {SENTENCES}, {_levels('o', '(SELECT m FROM lim)', 3)} SELECT array_to_string(s, ',') AS itemset, support FROM l3")
 def eclat_level_3(t: Tables) -> DataFrame:
     lists, n = lists_of(t)
-    twos = storage.keep(levelwise.extend(lists))
-    frequent = levelwise.global_counts(levelwise.local_counts(twos)).where(F.col("support") > n)
-    threes = levelwise.extend(levelwise.prune(twos, storage.keep(frequent)))
+    lists = storage.cut(lists)
+    frequent = storage.keep(levelwise.global_counts(levelwise.count_candidates(lists)).where(F.col("support") > n))
+    threes = levelwise.extend(levelwise.survivors(lists, frequent, PARTS))
     return levelwise.global_counts(levelwise.local_counts(threes)).where(F.col("support") > n).select(joined("itemset").alias("itemset"), "support")
 
 
-def _eclat(name: str, n_input: int, policy) -> None:
+def _eclat(name: str, n_input: int | None, policy, tids: str = "array") -> None:
     @query(name, MINED)
     def body(t: Tables) -> DataFrame:
         tx = sentences(t)
-        return levelwise.mine_levelwise(tx, threshold(tx), n_input, policy, read_bytes=measure.text_bytes(t.documents))
+        return levelwise.mine_levelwise(tx, threshold(tx), n_input, policy, read_bytes=measure.text_bytes(t.documents), tids=tids)
 
 
 _eclat("eclat", 16, None)
 _eclat("eclat_static", 64, Static(64))
 _eclat("eclat_elastic", 64, ElasticSimilar(cores=4))
+_eclat("eclat_as_read", None, None)
+_eclat("eclat_bitmap", 16, None, "bitmap")
+_eclat("eclat_difference", 16, None, "difference")
 
 
 @query("tlist_replication", f"WITH {VERTICAL} SELECT count(*) AS lists, count(DISTINCT code) AS itemsets, sum(n)::BIGINT AS entries FROM (SELECT part, code, count(*) AS n FROM v GROUP BY 1, 2)")
@@ -284,12 +287,13 @@ def tlist_replication(t: Tables) -> DataFrame:
 SELECT 'strings' AS layout, count(*) AS rows, sum(len(items))::BIGINT AS entries, sum(list_sum(list_transform(items, lambda x: strlen(x))))::BIGINT AS bytes FROM tx WHERE len(items) > 0
 UNION ALL SELECT 'codes', count(*), sum(len(path))::BIGINT, sum(4 * len(path))::BIGINT FROM paths
 UNION ALL SELECT 'tree_paths', count(*), sum(n)::BIGINT, sum(4 * n + 8)::BIGINT FROM w
-UNION ALL SELECT 'tid_lists', count(*), sum(n)::BIGINT, sum(8 * n)::BIGINT FROM (SELECT part, code, count(*) AS n FROM v GROUP BY 1, 2)""",
+UNION ALL SELECT 'tid_lists', count(*), sum(n)::BIGINT, sum(8 * n)::BIGINT FROM (SELECT part, code, count(*) AS n FROM v GROUP BY 1, 2)
+UNION ALL SELECT 'bitmaps', count(*), sum(n)::BIGINT, sum(4096)::BIGINT FROM (SELECT part, code, (CASE WHEN tid > 0 THEN 1 + (tid - 1) // 32768 ELSE 0 END) AS bucket, count(*) AS n FROM v GROUP BY 1, 2, 3)""",
 )
 def layout_counts(t: Tables) -> DataFrame:
     tx = sentences(t)
     _, paths, _ = coded(t)
-    return layout.compare(tx, paths, by_document()).where("layout <> 'bitmaps'")
+    return layout.compare(tx, paths, PARTS, by_document())
 
 
 # ---- link ranker ---------------------------------------------------------------------------------

@@ -15,8 +15,9 @@ def text_bytes(docs: DataFrame, column: str = "text") -> int:
 
 
 def list_bytes(lists: DataFrame) -> int:
-    """Of tid lists: 8 bytes a tid, 4 an item."""
-    return _sum(lists, (8 * F.size("tids") + 4 * F.size("itemset")).cast("long"))
+    """Of tid lists: 8 bytes a tid or the bitmap's own, 4 an item."""
+    payload = F.octet_length("bits") if "bits" in lists.columns else 8 * F.size("tids")
+    return _sum(lists, (payload + 4 * F.size("itemset")).cast("long"))
 
 
 def count_bytes(counts: DataFrame) -> int:

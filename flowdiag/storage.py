@@ -23,4 +23,45 @@ def keep(df: DataFrame) -> DataFrame:
     """df written to Parquet and read back: lineage ends, and a lost executor costs one round at most."""
     path = shared_folder(df.sparkSession)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    return _at(df.sparkSession.read.schema(df.schema).parquet(path), path)
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """df written by ``checkpoint``: as ``keep``, but every row comes back in the partition it was in."""
+    context = df.sparkSession.sparkContext
+    if context.getCheckpointDir() is None:
+        context.setCheckpointDir(shared_folder(df.sparkSession))
+    done = df.checkpoint()
+    file = done._jdf.queryExecution().analyzed().rdd().getCheckpointFile()
+    return _at(done, file.get() if file.isDefined() else None)
+
+
+def keep_dealt(df: DataFrame, key: str, n: int) -> DataFrame:
+    """df as a table bucketed and sorted by key: joins and sums by key need no exchange of it.
+
+    The table lies in the shared folder and its name in the session's catalogue; ``discard`` removes both.
+    """
+    path, name = shared_folder(df.sparkSession), f"flowdiag_{uuid.uuid4().hex}"
+    df.repartition(n, key).write.bucketBy(n, key).sortBy(key).format("parquet").option("path", path).saveAsTable(name)
+    out = _at(df.sparkSession.table(name), path)
+    out._flowdiag_table = name
+    return out
+
+
+def _at(df: DataFrame, path: str | None) -> DataFrame:
+    df._flowdiag_path = path
+    return df
+
+
+def discard(*spent: DataFrame | None) -> None:
+    """Delete what ``keep``, ``cut`` or ``keep_dealt`` wrote, once nothing reads it any more."""
+    for df in spent:
+        path = getattr(df, "_flowdiag_path", None)
+        if path is None:
+            continue
+        spark = df.sparkSession
+        if name := getattr(df, "_flowdiag_table", None):
+            spark.sql(f"DROP TABLE IF EXISTS {name}")
+        at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+        df._flowdiag_path = None

@@ -121,5 +121,32 @@ def test_bitmaps_equal_lists(spark):
     assert a == {(r["part"], tuple(r["itemset"])): r["n"] for r in b}
 
 
+@pytest.mark.parametrize("form", ["array", "bitmap", "difference"])
+@pytest.mark.parametrize("db, limit", [(TINY, 0), (random_db(5, 60), 3)])
+def test_levelwise_forms(spark, form, db, limit):
+    assert mined(levelwise.mine_levelwise(spark.createDataFrame(db, TX), limit, 3, tids=form)) == brute(db, limit)
+
+
+def test_input_partitions_as_they_lie(spark):
+    db = random_db(8, 60)
+    assert mined(levelwise.mine_levelwise(spark.createDataFrame(db, TX), 3, None)) == brute(db, 3)
+
+
+def test_many_frequent_sets_are_joined(spark, monkeypatch):
+    monkeypatch.setattr(levelwise, "BROADCAST_SETS", 0)
+    db = random_db(2)
+    assert mined(levelwise.mine_levelwise(spark.createDataFrame(db, TX), 4, 3)) == brute(db, 4)
+
+
+def test_classes_go_on_in_the_next_batch(spark, monkeypatch):
+    monkeypatch.setattr(levelwise, "BATCH", 2)
+    db = random_db(9, 50)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 3)
+    try:
+        assert mined(levelwise.mine_levelwise(spark.createDataFrame(db, TX), 3, 2)) == brute(db, 3)
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
 def test_queries_use_the_sentences(spark):
     assert jobs.threshold(spark.createDataFrame(TINY, TX), 0.5) == 3

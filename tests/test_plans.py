@@ -6,7 +6,7 @@ from contextlib import redirect_stdout
 
 from pyspark.sql import functions as F
 
-from flowdiag import jobs, relational
+from flowdiag import jobs, relational, storage
 from flowdiag.operators import encode, forest, levelwise, ranker
 from flowdiag.registry import Tables
 from flowdiag.sources import tables as src
@@ -60,6 +60,19 @@ def test_candidates_are_equi_joins(spark, sf):
     assert "CartesianProduct" not in text and "NestedLoop" not in text
 
 
+def test_lists_never_move(spark, sf):
+    paths = coded(spark, sf)
+    assert exchanges(levelwise.verticalise(levelwise.partitioned(paths, None))) == 0
+    lists = levelwise.verticalise(levelwise.partitioned(paths, 16))
+    assert exchanges(lists) == 1  # transactions, dealt once
+    lists = storage.cut(lists)
+    assert lists.rdd.getNumPartitions() == 16
+    frequent = storage.keep(levelwise.global_counts(levelwise.count_candidates(lists)).where("support > 378"))
+    longer = levelwise.survivors(lists, frequent, 16)
+    assert exchanges(levelwise.count_candidates(lists)) == 0 and exchanges(longer) == 0 and exchanges(levelwise.extend(longer)) == 0
+    assert exchanges(levelwise.global_counts(levelwise.count_candidates(lists), 5)) == 1
+
+
 def test_shares_are_summed_before_they_move(spark, sf):
     adj = ranker.adjacency(src.co_purchase(Tables(spark, sf).lineitem))
     text = plan(ranker.update(ranker.contributions(ranker.initial(adj), adj)))
