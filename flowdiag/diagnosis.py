@@ -302,7 +302,7 @@ def input_progression_ranker(t: Tables) -> DataFrame:
     """Links that enter each iteration of the ranker: constant."""
     from flowdiag.operators import ranker
 
-    adj = storage.keep(ranker.adjacency(src.co_purchase(t.lineitem)))
+    adj = ranker.stored(ranker.adjacency(src.co_purchase(t.lineitem)))
     ranks, out = ranker.initial(adj), None
     for i in range(1, 6):
         shares = ranker.contributions(ranks, adj)

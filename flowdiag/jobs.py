@@ -388,10 +388,21 @@ def rank_damped(t: Tables) -> DataFrame:
     return rounded(ranker.rank_links(src.page_links(t.pages), 4, damping=0.85, keep_all_nodes=True, dangling="redistribute"))
 
 
-@query("rank_tolerance")
+def _tolerance_sql(most: int, d: float, tol: float) -> str:
+    """Rounds one after another; the first that moves no node by more than tol, or the last."""
+    out = f"WITH {COP}"
+    for i in range(1, most + 1):
+        out += f", s{i} AS (SELECT e.dst AS node, sum(r.rank / d.deg) AS rank FROM e JOIN deg d USING (src) JOIN r{i - 1} r ON r.node = e.src GROUP BY 1)"
+        out += f", r{i} AS MATERIALIZED (SELECT node, {1 - d} + {d} * coalesce(s.rank, 0) AS rank FROM r0 LEFT JOIN s{i} s USING (node))"
+    moves = " UNION ALL ".join(f"SELECT {i} AS i, max(abs(a.rank - b.rank)) AS moved FROM r{i} a JOIN r{i - 1} b USING (node)" for i in range(1, most + 1))
+    rows = " UNION ALL ".join(f"SELECT {i} AS i, node, rank FROM r{i}" for i in range(1, most + 1))
+    return f"{out}, stop AS (SELECT coalesce(min(i) FILTER (moved <= {tol}), {most}) AS i FROM ({moves})) SELECT node, round(rank, 6) AS rank FROM ({rows}) SEMI JOIN stop USING (i)"
+
+
+@query("rank_tolerance", _tolerance_sql(16, 0.5, 1e-4))
 def rank_tolerance(t: Tables) -> DataFrame:
     """Damped ranks until no node moves by more than 1e-4."""
-    return rounded(ranker.rank_links(src.co_purchase(t.lineitem), 50, damping=0.5, tol=1e-4))
+    return rounded(ranker.rank_links(src.co_purchase(t.lineitem), 16, damping=0.5, tol=1e-4))
 
 
 @query("rank_mass", f"{ranks_sql(3)} SELECT round(sum(rank), 6) AS mass, count(*) AS nodes FROM r3")

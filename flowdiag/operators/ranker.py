@@ -3,27 +3,54 @@
 By default ranks start at 1, are undamped, a node that receives nothing leaves and a node without
 out-links loses its mass; damping, keeping all nodes, redistributing lost mass and stopping at a
 tolerance are options.
+
+Adjacency is stored once, bucketed by its node, and stays where it is: an iteration moves ranks to it
+and sums from it.  A hub's neighbours are several rows, so no list and no task holds them all.
 """
 
 from __future__ import annotations
 
 import time
+from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from flowdiag import storage
 from flowdiag.plans.policy import Observation, Policy, Static
 
-
-def adjacency(links: DataFrame, n: int | None = None) -> DataFrame:
-    """(src, nbrs, deg), dealt into n partitions by src if given."""
-    lists = links.groupBy("src").agg(F.collect_set("dst").alias("nbrs")).select("src", "nbrs", F.size("nbrs").alias("deg"))
+#: Neighbours in one row, about; a node with more is a hub and has several rows.
+CHUNK = 100_000
+#: Hubs up to this number are told to every executor; the chunk grows where there would be more.
+MOST_HUBS = 100_000
+#: Distinct targets that a task sums up before it sends them on.
+HELD = 1_000_000
+
+
+def adjacency(links: DataFrame, n: int | None = None, chunk: int = CHUNK) -> DataFrame:
+    """(src, nbrs, deg), a row a node, several for a hub; dealt into n partitions by src if given."""
+    links = links.select("src", "dst").distinct()
+    degrees = links.groupBy("src").agg(F.count(F.lit(1)).alias("deg"))
+    # A link is in one list, so there are at most links / chunk hubs.
+    hubs = degrees.where(F.col("deg") > chunk)
+    if hubs.limit(MOST_HUBS + 1).count() > MOST_HUBS:
+        return adjacency(links, n, 2 * chunk)
+    hubs = F.broadcast(hubs)
+    dealt = links.join(hubs, "src", "left").select("src", "dst", F.col("deg").alias("_deg"), F.when(F.col("deg").isNotNull(), F.pmod(F.xxhash64("dst"), F.ceil(F.col("deg") / chunk))).otherwise(0).alias("_piece"))
+    lists = dealt.groupBy("src", "_piece").agg(F.collect_list("dst").alias("nbrs"), F.max("_deg").alias("_deg"))
+    lists = lists.select("src", "nbrs", F.coalesce("_deg", F.size("nbrs")).cast("int").alias("deg"))
     return lists.repartition(n, "src") if n else lists
 
 
+def stored(adj: DataFrame, n: int | None = None) -> DataFrame:
+    """Adjacency as a table bucketed by src, for all iterations."""
+    return storage.keep_dealt(adj, "src", n or int(adj.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+
+
 def initial(adj: DataFrame) -> DataFrame:
-    return adj.select(F.col("src").alias("node"), F.lit(1.0).alias("rank"))
+    """(node, rank); only a hub's rows are more than one."""
+    return adj.groupBy(F.col("src").alias("node")).agg(F.lit(1.0).alias("rank"))
 
 
 def contributions(ranks: DataFrame, adj: DataFrame) -> DataFrame:
@@ -32,10 +59,37 @@ def contributions(ranks: DataFrame, adj: DataFrame) -> DataFrame:
     return held.select(F.explode("nbrs").alias("dst"), (F.col("rank") / F.col("deg")).alias("share"))
 
 
+def combined(shares: DataFrame) -> DataFrame:
+    """(dst, share) summed inside each task, a narrow pass; sums are sent on whenever HELD targets are held."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows, held = [], 0
+
+        def total() -> pa.Table:
+            t = pa.Table.from_batches(rows).group_by("dst").aggregate([("share", "sum")])
+            return t.rename_columns(["dst", "share"] if t.column_names[0] == "dst" else ["share", "dst"]).select(["dst", "share"])
+
+        for b in batches:
+            rows.append(b)
+            held += b.num_rows
+            if held >= HELD:
+                t = total().combine_chunks()
+                # Where sums don't save rows there is no use in holding them.
+                if t.num_rows > HELD // 2:
+                    yield from t.to_batches()
+                    rows, held = [], 0
+                else:
+                    rows, held = t.to_batches(), t.num_rows
+        if rows:
+            yield from total().to_batches()
+
+    return shares.mapInArrow(run, shares.schema)
+
+
 def update(shares: DataFrame, n_reduce: int | None = None) -> DataFrame:
-    """(node, rank); shares of a node are summed in each task before they are dealt."""
+    """(node, rank); shares of a node are summed in each task before they are dealt, with or without a count."""
     if n_reduce:
-        shares = shares.repartition(n_reduce, "dst")
+        shares = combined(shares).repartition(n_reduce, "dst")
     return shares.groupBy("dst").agg(F.sum("share").alias("rank")).withColumnRenamed("dst", "node")
 
 
@@ -47,37 +101,52 @@ def top(ranks: DataFrame, k: int) -> DataFrame:
     return ranks.orderBy(F.desc(F.round("rank", 9)), "node").limit(k)
 
 
-def damp(ranks: DataFrame, nodes: DataFrame, damping: float, dangling: str, total: float) -> DataFrame:
-    """(1 - d) + d * rank over all nodes; ``redistribute`` spreads the mass that was lost evenly."""
-    kept = nodes.join(ranks, "node", "left").select("node", F.coalesce("rank", F.lit(0.0)).alias("rank"))
-    lost = 0.0
-    if dangling == "redistribute":
-        lost = (total - (kept.agg(F.sum("rank")).first()[0] or 0.0)) / total
+def over_all(received: DataFrame, nodes: DataFrame) -> DataFrame:
+    """What each of all nodes received."""
+    return nodes.join(received, "node", "left").select("node", F.coalesce("rank", F.lit(0.0)).alias("rank"))
+
+
+def damp(kept: DataFrame, damping: float, lost: float = 0.0) -> DataFrame:
+    """(1 - d) + d * (rank + lost); ``lost`` is the mass a node that dangling nodes lost."""
     return kept.select("node", ((1 - damping) + damping * (F.col("rank") + lost)).alias("rank"))
 
 
 def rank_links(links: DataFrame, iterations: int = 10, n_input: int | None = None, policy: Policy | None = None, damping: float | None = None, keep_all_nodes: bool = False, dangling: str = "drop", tol: float | None = None, every: int = 5, log: list | None = None) -> DataFrame:
-    """(node, rank).  Lineage is cut every few rounds, or each round if the policy observes times."""
+    """(node, rank).  Lineage is cut every few rounds, each round if the policy observes times or lost mass
+    is dealt out, and at the end; spent rounds are deleted."""
     policy, seen = policy or Static(None), []
-    adj = storage.keep(adjacency(links, n_input))
+    adj = stored(adjacency(links), n_input)
     everyone = links.select(F.explode(F.array("src", "dst")).alias("node")).distinct() if keep_all_nodes or damping is not None else None
     nodes = storage.keep(everyone) if everyone is not None else None
     ranks = nodes.select("node", F.lit(1.0).alias("rank")) if nodes is not None else initial(adj)
     total = float(nodes.count()) if nodes is not None else 0.0
+    last = None
     for i in range(1, iterations + 1):
         n = policy.next(i, seen, n_input or 0, 0, 0)
         began = time.perf_counter()
-        new = update(contributions(ranks, adj), n)
+        new, spread = update(contributions(ranks, adj), n), None
         if nodes is not None:
-            new = damp(new, nodes, 1.0 if damping is None else damping, dangling, total)
-        if policy.observes or i % every == 0 or tol is not None:
+            new, lost = over_all(new, nodes), 0.0
+            if dangling == "redistribute":
+                new = spread = storage.keep(new)
+                lost = (total - (new.agg(F.sum("rank")).first()[0] or 0.0)) / total if total else 0.0
+            new = damp(new, 1.0 if damping is None else damping, lost)
+        if policy.observes or i % every == 0 or tol is not None or spread is not None or i == iterations:
             new = storage.keep(new)
+            storage.discard(spread)
         seen.append(Observation(n or 0, time.perf_counter() - began, 0, 0))
         if log is not None:
             log.append((i, n, seen[-1].seconds))
+        done = i == iterations
         if tol is not None:
             moved = new.join(ranks.withColumnRenamed("rank", "was"), "node", "full").agg(F.max(F.abs(F.coalesce("rank", F.lit(0.0)) - F.coalesce("was", F.lit(0.0))))).first()[0]
-            if (moved or 0.0) <= tol:
-                return new
+            done = done or (moved or 0.0) <= tol
+        if getattr(new, "_flowdiag_path", None):
+            storage.discard(last)
+            last = new
         ranks = new
+        if done:
+            break
+    if last is ranks:
+        storage.discard(adj, nodes)
     return ranks

@@ -4,6 +4,7 @@ import io
 import re
 from contextlib import redirect_stdout
 
+import pytest
 from pyspark.sql import functions as F
 
 from flowdiag import jobs, relational, storage
@@ -79,6 +80,23 @@ def test_shares_are_summed_before_they_move(spark, sf):
     assert "partial_sum" in text
 
 
+@pytest.mark.parametrize("n_reduce", [None, 5])
+def test_only_ranks_and_sums_move(spark, sf, n_reduce):
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    adj = ranker.stored(ranker.adjacency(src.co_purchase(Tables(spark, sf).lineitem)), 6)
+    try:
+        ranks = storage.keep(ranker.initial(adj))
+        text = plan(ranker.update(ranker.contributions(ranks, adj), n_reduce))
+        moved = re.findall(r"^\(\d+\) Exchange\nInput \[\d+\]: \[([^\]]*)\]", text, re.M)
+        assert len(moved) == 2 and not any("nbrs" in m for m in moved)
+        assert any(m.startswith("node") for m in moved) and any(m.startswith("dst") for m in moved)
+        if n_reduce is None:
+            assert text.index("partial_sum") < text.index("Exchange\nInput [2]: [dst")
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+        storage.discard(adj)
+
+
 def test_no_cross_products_in_jobs(spark, sf):
     for name in ("tx_brand_baskets", "join_range_bucketed", "join_interval", "join_asof"):
         body = jobs.jobs.bodies.get(name) or relational.relational.bodies[name]

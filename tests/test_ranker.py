@@ -56,6 +56,24 @@ def test_settles_and_oscillates_as_known(spark, sf):
     assert [round(best(src.customer_supplier(t.orders, t.lineitem), n), 2) for n in (1, 2, 3)] == [16.86, 2.07, 16.64]
 
 
+def test_hubs_are_split(spark, monkeypatch):
+    edges = [(1, i) for i in range(2, 40)] + [(i, 1) for i in range(2, 40)] + [(2, 3), (2, 3)]
+    links = spark.createDataFrame(edges, E)
+    adj = ranker.adjacency(links, chunk=5)
+    assert adj.where("src = 1").count() > 4 and {r["deg"] for r in adj.where("src = 1").collect()} == {38}
+    whole = ranks(ranker.rank_links(links, 4))
+    monkeypatch.setattr(ranker, "adjacency", lambda links, n=None: adj)
+    assert ranks(ranker.rank_links(links, 4)) == pytest.approx(whole)
+    assert whole == pytest.approx(plain(sorted(set(edges)), 4))
+
+
+def test_sums_inside_tasks(spark, monkeypatch):
+    monkeypatch.setattr(ranker, "HELD", 3)
+    shares = spark.createDataFrame([(i % 3, 1.0) for i in range(30)], "dst long, share double").coalesce(1)
+    held = ranker.combined(shares)
+    assert held.count() <= 30 and {r["dst"]: r["s"] for r in held.groupBy("dst").sum("share").withColumnRenamed("sum(share)", "s").collect()} == {0: 10.0, 1: 10.0, 2: 10.0}
+
+
 def test_tolerance_stops(spark):
     log = []
     ranker.rank_links(spark.createDataFrame(RING, E), 200, damping=0.5, tol=1e-6, log=log)
