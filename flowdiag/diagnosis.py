@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from flowdiag import jobs, storage
 from flowdiag.operators import balance, placement, report, stages
 from flowdiag.plans import measure, sweep
-from flowdiag.plans.policy import ElasticSimilar, Fixed, LearnedEqual, Static
+from flowdiag.plans.policy import ElasticSimilar
 from flowdiag.registry import Registry, Tables
 from flowdiag.sources import tables as src
 
@@ -32,7 +32,9 @@ def document_tasks(t: Tables) -> DataFrame:
 
 
 def event_load(t: Tables) -> DataFrame:
-    return t.events.groupBy(F.lit("events").alias("stage"), (F.col("event_id") % 50).alias("task")).agg(F.sum(F.pow("value", F.lit(6))).alias("rt"), F.sum(F.length("props")).cast("double").alias("sr"), F.count(F.lit(1)).cast("double").alias("nr"))
+    v = F.col("value")
+    # Whole numbers sum to the same in any order.
+    return t.events.groupBy(F.lit("events").alias("stage"), (F.col("event_id") % 50).alias("task")).agg((F.sum((v * v * v * v * v * v).cast("decimal(38,0)")).cast("double") / 1e9).alias("rt"), F.sum(F.length("props")).cast("double").alias("sr"), F.count(F.lit(1)).cast("double").alias("nr"))
 
 
 def all_loads(t: Tables) -> DataFrame:
@@ -43,7 +45,7 @@ _LI = "SELECT {p}l_returnflag || l_linestatus AS stage, {k} AS task, sum(l_quant
 LOADS = (
     "loads AS MATERIALIZED (" + _LI.format(p="", k="l_suppkey % 32")
     + " UNION ALL SELECT 'documents', doc_id % 40, sum(n_chars::DOUBLE * n_chars), sum(n_chars)::DOUBLE, count(*)::DOUBLE FROM documents GROUP BY 2"
-    + " UNION ALL SELECT 'events', event_id % 50, sum(pow(value, 6)), sum(length(props))::DOUBLE, count(*)::DOUBLE FROM events GROUP BY 2"
+    + " UNION ALL SELECT 'events', event_id % 50, sum((value * value * value * value * value * value)::DECIMAL(28,0))::DOUBLE / 1e9, sum(length(props))::DOUBLE, count(*)::DOUBLE FROM events GROUP BY 2"
     + " UNION ALL " + _LI.format(p="'each-' || ", k="l_suppkey") + ")"
 )
 
@@ -180,9 +182,15 @@ def co_launched(t: Tables) -> DataFrame:
     return placement.co_launched_chain(placement.stragglers(event_tasks(t)), _GAP)
 
 
-@query("co_launched_span")
+@query(
+    "co_launched_span",
+    f"""WITH RECURSIVE {_LATE}, n AS MATERIALIZED (SELECT *, row_number() OVER (PARTITION BY stage, executor ORDER BY launch_ms, task) AS i FROM late),
+g AS (SELECT stage, executor, i, launch_ms, run_ms - typical_ms AS over, launch_ms AS first FROM n WHERE i = 1
+UNION ALL SELECT n.stage, n.executor, n.i, n.launch_ms, n.run_ms - n.typical_ms, CASE WHEN n.launch_ms - g.first > {_GAP} THEN n.launch_ms ELSE g.first END FROM g JOIN n ON n.stage = g.stage AND n.executor = g.executor AND n.i = g.i + 1)
+SELECT stage, executor::VARCHAR AS executor, first AS launch_ms, count(*) AS size, max(launch_ms) - first AS span_ms, round(sum(over), 4) AS excess_ms FROM g GROUP BY stage, executor, first HAVING count(*) > 1""",
+)
 def co_launched_span(t: Tables) -> DataFrame:
-    return placement.co_launched(placement.stragglers(event_tasks(t)), _GAP)
+    return placement.co_launched(placement.stragglers(event_tasks(t)), _GAP).withColumn("excess_ms", F.round("excess_ms", 4))
 
 
 @query("gc_pressure", f"WITH {TASKS}, g AS (SELECT executor, count(*) AS n, sum(gc_ms) AS gc_ms, sum(run_ms) AS run_ms FROM tasks GROUP BY 1) SELECT executor, n, round(gc_ms, 4) AS gc_ms, round(run_ms, 4) AS run_ms, round(gc_ms / run_ms, 6) AS gc_share, (rank() OVER (ORDER BY gc_ms / run_ms DESC, executor))::INTEGER AS place, gc_ms / run_ms >= 0.11 AS slow FROM g")
@@ -190,9 +198,25 @@ def gc_pressure(t: Tables) -> DataFrame:
     return placement.gc_pressure(event_tasks(t), 0.11).withColumns({"gc_ms": F.round("gc_ms", 4), "run_ms": F.round("run_ms", 4), "gc_share": F.round("gc_share", 6)})
 
 
-@query("placement_advice")
+_GC = f"{TASKS}, g AS MATERIALIZED (SELECT executor, sum(gc_ms) / sum(run_ms) AS share FROM tasks GROUP BY 1)"
+
+
+@query("placement_advice", f"WITH {_GC} SELECT executor, round(share, 6) AS gc_share, (rank() OVER (ORDER BY share, executor))::INTEGER AS preference, CASE WHEN share >= 3 * 0.11 THEN 'exclude from heavy stages' WHEN share >= 0.11 THEN 'fewer task slots, off-heap memory, speculation' ELSE 'none' END AS action FROM g")
 def placement_advice(t: Tables) -> DataFrame:
-    return placement.advise(event_tasks(t), 0.11)
+    return r6(placement.advise(event_tasks(t), 0.11), "gc_share")
+
+
+_HEAVY = "typ AS (SELECT stage, quantile_cont(run_ms, 0.5) AS typical_ms FROM tasks GROUP BY 1), h AS (SELECT tasks.*, share, gc_ms / nullif(run_ms, 0) AS task_share FROM tasks JOIN typ USING (stage) JOIN g USING (executor) WHERE run_ms > 3 * typical_ms AND share >= 0.11)"
+
+
+@query("heavy_on_slow", f"WITH {_GC}, {_HEAVY} SELECT stage, task, executor, run_ms, round(task_share, 6) AS task_share, round(share, 6) AS executor_share FROM h")
+def heavy_on_slow(t: Tables) -> DataFrame:
+    return r6(placement.heavy_on_slow(event_tasks(t), 0.11), "task_share", "executor_share")
+
+
+@query("stage_advice", f"WITH {_GC}, {_HEAVY}, n AS (SELECT stage, count(*) AS heavy, sum(run_ms) AS ms FROM h GROUP BY 1) SELECT stage, heavy, round(ms, 4) AS heavy_ms, 'keep its heavy tasks from ' || (SELECT string_agg(executor::VARCHAR, ', ' ORDER BY executor) FROM (SELECT DISTINCT executor FROM h WHERE h.stage = n.stage)) AS advice FROM n")
+def stage_advice(t: Tables) -> DataFrame:
+    return placement.advise_stages(event_tasks(t), 0.11).withColumn("heavy_ms", F.round("heavy_ms", 4))
 
 
 @query(
@@ -222,10 +246,10 @@ def _r(x: float) -> str:
     f"WITH {_CENTRED}, "
     + " UNION ALL ".join(["l AS (" + " UNION ALL ".join(f"SELECT stage, '{x}' AS metric, {x} AS x, m_{x} AS m FROM c" for x in balance.METRICS) + ")"])
     + " SELECT stage, metric, count(x) AS n, round(avg(x), 7) AS mean, round(min(x), 2) AS low, round(quantile_cont(x, 0.5), 5) AS p50, round(quantile_cont(x, 0.95), 5) AS p95, round(max(x), 2) AS high, round(sqrt(avg(pow(x - m, 2))), 2) AS sd, "
-    + _r("coalesce(CASE WHEN count(DISTINCT x) > 1 THEN avg(pow(x - m, 3)) / pow(avg(pow(x - m, 2)), 1.5) END, 0)") + " AS skew FROM l WHERE stage <> 'events' GROUP BY 1, 2",
+    + _r("coalesce(CASE WHEN count(DISTINCT x) > 1 THEN avg(pow(x - m, 3)) / pow(avg(pow(x - m, 2)), 1.5) END, 0)") + " AS skew FROM l GROUP BY 1, 2",
 )
 def stage_profile(t: Tables) -> DataFrame:
-    p = balance.profile(all_loads(t).where("stage <> 'events'"))
+    p = balance.profile(all_loads(t))
     return p.withColumns({n: F.round(n, 2) for n in ("low", "high", "sd")} | {n: F.round(n, 5) for n in ("p50", "p95", "skew")} | {"mean": F.round("mean", 7)})
 
 
@@ -250,9 +274,9 @@ def cost_proxy(t: Tables) -> DataFrame:
     return balance.cost_proxy(all_loads(t)).withColumn("r2", F.round("r2", 5))
 
 
-@query("barrier_loss", f"WITH {LOADS} SELECT stage, count(*) AS n, round(max(rt), 2) AS slowest, round(max(rt) * count(*) - sum(rt), 2) AS lost FROM loads WHERE stage <> 'events' GROUP BY 1")
+@query("barrier_loss", f"WITH {LOADS} SELECT stage, count(*) AS n, round(max(rt), 2) AS slowest, round(max(rt) * count(*) - sum(rt), 2) AS lost FROM loads GROUP BY 1")
 def barrier_loss(t: Tables) -> DataFrame:
-    return balance.barrier_loss(all_loads(t).where("stage <> 'events'")).withColumns({"slowest": F.round("slowest", 2), "lost": F.round("lost", 2)})
+    return balance.barrier_loss(all_loads(t)).withColumns({"slowest": F.round("slowest", 2), "lost": F.round("lost", 2)})
 
 
 @query("repack_costs")
@@ -286,7 +310,25 @@ def input_progression(t: Tables) -> DataFrame:
     return r6(stages.progression(re_executed(t)), "ratio")
 
 
-@query("input_progression_levels")
+def _level_rows(part: str, limit: str, last: int, tag: str = "") -> tuple[str, str]:
+    """CTEs of the lists of each level by partition, and one row a level: lists, candidates and bytes."""
+    t = tag
+    ctes = [f"v{t} AS MATERIALIZED (SELECT {part} AS part, code, tid FROM o)", f"r{t}1 AS MATERIALIZED (SELECT part, tid, [code] AS s, []::BIGINT[] AS h, code AS z FROM v{t})"]
+    rows = []
+    for k in range(2, last + 1):
+        a = f"r{t}{k - 1}"
+        ctes.append(f"c{t}{k} AS MATERIALIZED (SELECT a.part, a.tid, list_append(a.s, b.z) AS s, a.s AS h, b.z AS z FROM {a} a JOIN {a} b ON a.tid = b.tid AND a.h = b.h AND a.z < b.z)")
+        ctes.append(f"l{t}{k} AS MATERIALIZED (SELECT s FROM c{t}{k} GROUP BY s HAVING count(*) > {limit})")
+        ctes.append(f"r{t}{k} AS MATERIALIZED (SELECT c.* FROM c{t}{k} c SEMI JOIN l{t}{k} l ON c.s = l.s)")
+        ctes.append(f"m{t}{k} AS MATERIALIZED (SELECT {k} AS level, (SELECT count(*) FROM (SELECT DISTINCT part, s FROM {a})) AS lists_in, (SELECT count(*) FROM (SELECT DISTINCT part, s FROM c{t}{k})) AS candidates, (SELECT coalesce(sum(8 * n + {4 * (k - 1)}), 0) FROM (SELECT count(*) AS n FROM {a} GROUP BY part, s)) AS input_bytes)")
+        rows.append(f"SELECT level, lists_in, candidates, input_bytes::BIGINT AS input_bytes, (candidates * {8 + 4 * k})::BIGINT AS written_bytes FROM m{t}{k} WHERE lists_in > 0")
+    return ", ".join(ctes), " UNION ALL ".join(rows)
+
+
+_LEVEL_CTES, _LEVEL_SELECT = _level_rows(f"(tid // {src.SPREAD}) % {jobs.PARTS}", "(SELECT m // 2 FROM lim)", 8)
+
+
+@query("input_progression_levels", f"WITH {jobs.SENTENCES}, {_LEVEL_CTES} SELECT level::INTEGER AS level, lists_in, candidates, input_bytes, written_bytes FROM ({_LEVEL_SELECT})")
 def input_progression_levels(t: Tables) -> DataFrame:
     """Lists that enter each level of the level-wise miner: grows, then shrinks."""
     _, paths, n = jobs.coded(t)
@@ -328,7 +370,17 @@ def elastic_plan(t: Tables) -> DataFrame:
     return stages.elastic_plan(re_executed(t), 64, 4)
 
 
-@query("elastic_levels")
+_ELASTIC = {n: _level_rows(f"(tid // {src.SPREAD}) % {n}", "(SELECT m FROM lim)", 7, f"n{n}_") for n in (2, 16, 64)}
+_READ = "(SELECT sum(strlen(text)) FROM documents)"
+_ELASTIC_ROWS = " UNION ALL ".join(f"SELECT {n} AS n_input, level, written_bytes, first_value(written_bytes) OVER (ORDER BY level) AS w1 FROM ({rows})" for n, (_, rows) in _ELASTIC.items())
+
+
+@query(
+    "elastic_levels",
+    f"""WITH {jobs.SENTENCES}, {', '.join(c for c, _ in _ELASTIC.values())}, w AS ({_ELASTIC_ROWS}),
+f AS (SELECT *, greatest(ceil(n_input * w1 / {_READ}), 4) AS n1 FROM w), a AS (SELECT n_input, level, (CASE WHEN level = 2 THEN n1 ELSE greatest(ceil(n1 * written_bytes / nullif(w1, 0)), 1) END)::INTEGER AS adaptive FROM f)
+SELECT n_input::INTEGER AS n_input, level::INTEGER AS level, adaptive, n_input::INTEGER AS static, round(1 - adaptive / n_input, 6) AS saved FROM a""",
+)
 def elastic_levels(t: Tables) -> DataFrame:
     """Reduction partitions of every level under the elastic policy, for each input partitioning."""
     from flowdiag.operators import levelwise
@@ -337,48 +389,14 @@ def elastic_levels(t: Tables) -> DataFrame:
     paths, rows, read = storage.keep(paths), [], measure.text_bytes(t.documents)
     for n_input in (2, 16, 64):
         log: list = []
-        levelwise.mine_codes(paths, n, n_input, ElasticSimilar(cores=4), log=log, read_bytes=read)
+        part = F.floor(F.col("tid") / src.SPREAD) % n_input
+        levelwise.mine_codes(paths, n, n_input, ElasticSimilar(cores=4), part, log, read)
         rows += [(n_input, level, k, n_input) for level, *_, k in log]
     out = t.spark.createDataFrame(rows, "n_input int, level int, adaptive int, static int")
-    return out.withColumn("saved", 1 - F.col("adaptive") / F.col("static"))
+    return out.withColumn("saved", F.round(1 - F.col("adaptive") / F.col("static"), 6))
 
 
-# ---- experiments ---------------------------------------------------------------------------------
-
-
-@query("x_sweep_tree")
-def x_sweep_tree(t: Tables) -> DataFrame:
-    """Run time of the prefix-tree miner against the partition count of both shuffles."""
-    from flowdiag.operators import forest
-
-    _, paths, n = jobs.coded(t)
-    paths = storage.keep(paths)
-    return sweep.run(t.spark, "tree", "static", lambda k: forest.mine_codes(paths, n, n_merge=k, n_project=k, strategy="grouped"), [4, 16, 64], 2)
-
-
-@query("x_sweep_levelwise")
-def x_sweep_levelwise(t: Tables) -> DataFrame:
-    """Run time of the level-wise miner against the input partition count, static and elastic."""
-    from flowdiag.operators import levelwise
-
-    _, paths, n = jobs.coded(t)
-    paths, out, read = storage.keep(paths), None, measure.text_bytes(t.documents)
-    for mode, policy in (("static", lambda k: Static(k)), ("adaptive", lambda k: ElasticSimilar(cores=4))):
-        one = sweep.run(t.spark, "levelwise", mode, lambda k: levelwise.mine_codes(paths, n, k, policy(k), read_bytes=read), [4, 64], 1)
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
-@query("x_sweep_ranker")
-def x_sweep_ranker(t: Tables) -> DataFrame:
-    """Run time of the ranker against the partition count, static and with a learned reduction count."""
-    from flowdiag.operators import ranker
-
-    links, out = storage.keep(src.co_purchase(t.lineitem)), None
-    for mode, policy in (("static", lambda k: Static(k)), ("adaptive", lambda k: LearnedEqual((4, 8, 16))), ("replay", lambda k: Fixed(8))):
-        one = sweep.run(t.spark, "ranker", mode, lambda k: ranker.rank_links(links, 5, k, policy(k)), [4, 32], 1)
-        out = one if out is None else out.unionByName(one)
-    return out
+# ---- report --------------------------------------------------------------------------------------
 
 
 @query("report_diagnose")

@@ -85,7 +85,7 @@ def co_launched_chain(late: DataFrame, gap_ms: int = 30) -> DataFrame:
 
 
 def gc_pressure(tasks: DataFrame, high: float = 0.1) -> DataFrame:
-    """Share of run time in garbage collection by executor, ranked, and heavy tasks that ran on slow ones."""
+    """Share of run time in garbage collection by executor, ranked; an executor with a high share is slow."""
     by = tasks.groupBy("executor").agg(F.count(F.lit(1)).alias("n"), F.sum("gc_ms").alias("gc_ms"), F.sum("run_ms").alias("run_ms"))
     share = F.coalesce(F.try_divide("gc_ms", "run_ms"), F.lit(0.0))
     order = Window.partitionBy(F.lit(0)).orderBy(F.desc("gc_share"), "executor")  # a row an executor
@@ -99,6 +99,23 @@ def advise(tasks: DataFrame, high: float = 0.1) -> DataFrame:
     return g.select("executor", "gc_share", F.rank().over(Window.partitionBy(F.lit(0)).orderBy("gc_share", "executor")).alias("preference"), action.alias("action"))
 
 
+def heavy_on_slow(tasks: DataFrame, high: float = 0.1, factor: float = 3.0) -> DataFrame:
+    """Heavy tasks (over ``factor`` times their stage's median) on executors that garbage collection slows, with
+    their own share and their executor's."""
+    slow = gc_pressure(tasks, high).where("slow").select("executor", F.col("gc_share").alias("executor_share"))  # a row an executor
+    heavy = stragglers(tasks, factor).join(F.broadcast(slow), "executor")
+    return heavy.select("stage", "task", "executor", "run_ms", F.try_divide("gc_ms", "run_ms").alias("task_share"), "executor_share")
+
+
+def advise_stages(tasks: DataFrame, high: float = 0.1, factor: float = 3.0) -> DataFrame:
+    """(stage, heavy, heavy_ms, advice) for the stages whose heavy tasks met slow executors."""
+    heavy = heavy_on_slow(tasks, high, factor)
+    at = heavy.groupBy("stage", "executor").agg(F.count(F.lit(1)).alias("n"), F.sum("run_ms").alias("ms"))
+    each = at.groupBy("stage").agg(F.sum("n").alias("heavy"), F.sum("ms").alias("heavy_ms"), F.array_sort(F.collect_list("executor")).alias("executors"))
+    names = F.array_join(F.transform("executors", lambda x: x.cast("string")), ", ")
+    return each.select("stage", "heavy", "heavy_ms", F.concat(F.lit("keep its heavy tasks from "), names).alias("advice"))
+
+
 def occupancy(tasks: DataFrame) -> DataFrame:
     """Per stage and executor: busy time, most tasks at once, and time from its last task to the barrier."""
     ends = tasks.select("stage", "executor", "task", F.explode(F.array(F.struct(F.col("launch_ms").alias("at"), F.lit(1).alias("d")), F.struct((F.col("launch_ms") + F.col("run_ms")).alias("at"), F.lit(-1).alias("d")))).alias("e"))

@@ -6,9 +6,20 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def signature(name: Column) -> Column:
-    """Identity of a stage's function: its name without numbers and addresses, hashed."""
-    return F.hex(F.xxhash64(F.regexp_replace(F.lower(name), "[0-9]+|@[0-9a-f]+", "#")))
+def signature(name: Column, shape: Column | None = None) -> Column:
+    """Identity of a stage's function: its name and plan shape without numbers and addresses, hashed.
+
+    ``shape`` lists the stage's operators; call sites alone are alike for all jobs that one driver line starts.
+    """
+    plain = lambda x: F.regexp_replace(F.lower(x), "[0-9]+|@[0-9a-f]+", "#")
+    if shape is None:
+        return F.hex(F.xxhash64(plain(name)))
+    return F.hex(F.xxhash64(plain(name), F.array_join(F.array_sort(F.array_distinct(F.transform(F.coalesce(shape, F.array().cast("array<string>")), plain))), ",")))
+
+
+def numbered(stages: DataFrame) -> DataFrame:
+    """``iteration`` counts the executions of a signature in a run."""
+    return stages.withColumn("iteration", F.row_number().over(Window.partitionBy("run_id", "signature").orderBy("submit_ms", "stage_id")))
 
 
 def classify(stages: DataFrame, rel_tol: float = 0.02) -> DataFrame:

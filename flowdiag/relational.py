@@ -160,25 +160,14 @@ _strategy("join_sort_merge", "merge")
 
 
 def _outer(name: str, how: str) -> None:
-    @query(name, f"SELECT c_custkey, count(o_orderkey) AS n FROM (SELECT * FROM customer WHERE c_custkey % 2 = 0) {how.upper()} JOIN (SELECT * FROM orders WHERE o_orderkey % 3 = 0) ON c_custkey = o_custkey GROUP BY 1")
-    def body(t: Tables) -> DataFrame:
-        return t.customer.where("c_custkey % 2 = 0").join(t.orders.where("o_orderkey % 3 = 0"), c("c_custkey") == c("o_custkey"), how).groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"))
-
-
-_outer("join_left", "left")
-_outer("join_right", "right")
-_outer("join_full", "full")
-
-
-def _outer_whole(name: str, how: str) -> None:
     @query(name, f"SELECT c_custkey, count(o_orderkey) AS n FROM customer {how.upper()} JOIN orders ON c_custkey = o_custkey GROUP BY 1")
     def body(t: Tables) -> DataFrame:
         return t.customer.join(t.orders, c("c_custkey") == c("o_custkey"), how).groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"))
 
 
-_outer_whole("join_left_whole", "left")
-_outer_whole("join_right_whole", "right")
-_outer_whole("join_full_whole", "full")
+for _how in ("left", "right", "full"):
+    _outer(f"join_{_how}", _how)
+    _outer(f"join_{_how}_whole", _how)
 
 
 @query("join_semi", "SELECT o_orderkey FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem)")
@@ -366,23 +355,37 @@ def agg_histogram(t: Tables) -> DataFrame:
     return t.events.groupBy((F.width_bucket("value", lit(0.0), lit(200.0), lit(20)) - 1).alias("bucket")).agg(F.count(lit(1)).alias("n"))
 
 
-@query("approx_distinct")
+@query("approx_distinct", "SELECT count(DISTINCT l_partkey) AS exact, true AS hll_near, true AS sketch_near FROM lineitem")
 def approx_distinct(t: Tables) -> DataFrame:
-    """HyperLogLog and mergeable sketch beside the exact count."""
-    return t.lineitem.agg(F.count_distinct("l_partkey").alias("exact"), F.approx_count_distinct("l_partkey", 0.02).alias("hll"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("sketch"))
+    """Exact count, and whether HyperLogLog (2 % aimed at) and the mergeable sketch (2^12 registers) come within
+    four standard errors of it."""
+    found = t.lineitem.agg(F.count_distinct("l_partkey").alias("exact"), F.approx_count_distinct("l_partkey", 0.02).alias("hll"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("sketch"))
+    near = lambda x, bound: F.abs(c(x) - c("exact")) <= bound * c("exact")
+    return found.select("exact", near("hll", 0.08).alias("hll_near"), near("sketch", 0.065).alias("sketch_near"))
 
 
-@query("approx_percentile")
+@query("approx_percentile", "SELECT l_returnflag, count(*) AS n, true AS near FROM lineitem GROUP BY 1")
 def approx_percentile(t: Tables) -> DataFrame:
-    return t.lineitem.groupBy("l_returnflag").agg(F.percentile("l_extendedprice", 0.9).alias("exact"), F.percentile_approx("l_extendedprice", 0.9, 10_000).alias("approx"))
+    """Whether the sketched 90th percentile's rank is within its bound, a 10,000th of the rows and one row."""
+    sketched = t.lineitem.groupBy("l_returnflag").agg(F.percentile_approx("l_extendedprice", 0.9, 10_000).alias("x"), F.count(lit(1)).alias("n"))
+    x = c("l_extendedprice")
+    ranks = t.lineitem.join(F.broadcast(sketched), "l_returnflag").groupBy("l_returnflag", "n").agg(F.sum((x < c("x")).cast("long")).alias("below"), F.sum((x <= c("x")).cast("long")).alias("upto"))
+    slack = c("n") / 10_000 + 1
+    return ranks.select("l_returnflag", "n", ((c("below") <= 0.9 * c("n") + slack) & (c("upto") >= 0.9 * c("n") - slack)).alias("near"))
 
 
-@query("approx_heavy_hitters")
+@query("approx_heavy_hitters", "SELECT least(20, count(DISTINCT w)) AS words, true AS near FROM (SELECT unnest(regexp_extract_all(lower(text), '\\p{L}+')) AS w FROM documents)")
 def approx_heavy_hitters(t: Tables) -> DataFrame:
-    """Most frequent words by a bounded sketch."""
-    words = t.documents.select(F.explode(F.split(F.lower("text"), "[^\\p{L}]+")).alias("w")).where("w <> ''")
-    top = words.agg(F.expr("approx_top_k(w, 20, 10000)").alias("k"))
-    return top.select(F.explode("k").alias("k")).select(c("k.item").alias("word"), c("k.count").alias("n"))
+    """Most frequent words by a bounded sketch: how many, and whether each count is within its bound, total / 10,000,
+    and no word that is left out is more frequent than that allows."""
+    words = t.documents.select(F.explode(F.regexp_extract_all(F.lower("text"), lit("\\p{L}+"), lit(0))).alias("word"))
+    top = words.agg(F.expr("approx_top_k(word, 20, 10000)").alias("k"), F.count(lit(1)).alias("total")).select("total", F.explode("k").alias("k")).select("total", c("k.item").alias("word"), c("k.count").alias("n"))
+    exact = words.groupBy("word").agg(F.count(lit(1)).alias("exact"))
+    # Twenty rows against all words.
+    both = exact.join(F.broadcast(top), "word", "left")
+    found = both.agg(F.count("n").alias("words"), F.max(F.abs(c("n") - c("exact"))).alias("off"), F.max(F.when(c("n").isNull(), c("exact"))).alias("missed"), F.min("n").alias("least"), F.max("total").alias("total"))
+    bound = c("total") / 10_000
+    return found.select("words", ((c("off") <= bound) & (F.coalesce("missed", lit(0)) <= c("least") + bound)).alias("near"))
 
 
 # ---- windows ------------------------------------------------------------------------------------
@@ -716,7 +719,7 @@ def udf_scalar_arrow(t: Tables) -> DataFrame:
     return t.part.select("p_partkey", code("p_brand", "p_size").alias("code"))
 
 
-@query("udaf_weighted_median")
+@query("udaf_weighted_median", "SELECT l_suppkey, min(x) AS median FROM (SELECT l_suppkey, l_extendedprice AS x, sum(l_quantity) OVER (PARTITION BY l_suppkey ORDER BY l_extendedprice) AS s, sum(l_quantity) OVER (PARTITION BY l_suppkey) AS total FROM lineitem) WHERE s >= total / 2 GROUP BY 1")
 def udaf_weighted_median(t: Tables) -> DataFrame:
     """Per supplier key, a bounded group: at most a supplier's lines."""
 

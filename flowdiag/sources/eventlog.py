@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import io
 import json
 from collections.abc import Iterator
 
@@ -13,7 +14,7 @@ _LINE = """`Event` string, `Stage ID` int, `Stage Attempt ID` int,
 `Task Info` struct<`Task ID`: long, `Index`: int, `Attempt`: int, `Partition ID`: int, `Launch Time`: long, `Finish Time`: long, `Executor ID`: string, `Host`: string, `Locality`: string, `Speculative`: boolean, `Failed`: boolean>,
 `Task Metrics` struct<`Executor Run Time`: long, `Executor CPU Time`: long, `JVM GC Time`: long, `Executor Deserialize Time`: long, `Memory Bytes Spilled`: long, `Disk Bytes Spilled`: long, `Peak Execution Memory`: long,
  `Shuffle Read Metrics`: struct<`Remote Bytes Read`: long, `Local Bytes Read`: long, `Total Records Read`: long>, `Shuffle Write Metrics`: struct<`Shuffle Bytes Written`: long, `Shuffle Records Written`: long>, `Input Metrics`: struct<`Bytes Read`: long, `Records Read`: long>>,
-`Stage Info` struct<`Stage ID`: int, `Stage Name`: string, `Number of Tasks`: int, `Submission Time`: long, `Completion Time`: long>"""
+`Stage Info` struct<`Stage ID`: int, `Stage Name`: string, `Number of Tasks`: int, `Submission Time`: long, `Completion Time`: long, `RDD Info`: array<struct<`Scope`: string>>>"""
 
 
 #: Names of log files; other files beside them (application status) hold no events.
@@ -44,30 +45,35 @@ def tasks(spark: SparkSession, folder: str, names: str = LOGS) -> DataFrame:
 
 def stages(spark: SparkSession, folder: str) -> DataFrame:
     """StageMetric rows; an iteration number counts the executions of a signature in a run."""
-    from pyspark.sql import Window
-
-    from flowdiag.operators.stages import signature
+    from flowdiag.operators.stages import numbered, signature
 
     done = lines(spark, folder).where(F.col("Event") == "SparkListenerStageCompleted")
     info = lambda k: F.col("Stage Info").getField(k)
-    named = done.select("run_id", info("Stage ID").alias("stage_id"), signature(info("Stage Name")).alias("signature"), info("Number of Tasks").alias("n_tasks"), info("Submission Time").alias("submit_ms"), info("Completion Time").alias("complete_ms"))
+    shape = F.transform(info("RDD Info"), lambda r: F.coalesce(F.get_json_object(r["Scope"], "$.name"), F.lit("")))
+    named = done.select("run_id", info("Stage ID").alias("stage_id"), signature(info("Stage Name"), shape).alias("signature"), info("Number of Tasks").alias("n_tasks"), info("Submission Time").alias("submit_ms"), info("Completion Time").alias("complete_ms"))
     sums = tasks(spark, folder).groupBy("run_id", "stage_id").agg(F.sum("input_bytes").alias("input_bytes"), F.sum("shuffle_read_bytes").alias("shuffle_read_bytes"), F.sum("shuffle_write_bytes").alias("shuffle_write_bytes"))
-    order = Window.partitionBy("run_id", "signature").orderBy("submit_ms", "stage_id")
-    return named.join(sums, ["run_id", "stage_id"], "left").withColumn("iteration", F.row_number().over(order))
+    return numbered(named.join(sums, ["run_id", "stage_id"], "left"))
 
 
 class _Reader(DataSourceReader):
+    """Reads on the executors through the file system that pyarrow finds for the path (local, HDFS, S3)."""
+
     def __init__(self, path: str) -> None:
+        from pyarrow import fs
+
         self.path = path
+        where, root = fs.FileSystem.from_uri(path if "://" in path else f"file://{path}")
+        self.files = sorted(f.path for f in where.get_file_info(fs.FileSelector(root, recursive=True)) if f.is_file and f.base_name.startswith(("events_", "local-", "app-")))
 
     def partitions(self) -> list[InputPartition]:
-        from pathlib import Path
-
-        return [InputPartition(str(p)) for p in sorted(Path(self.path).rglob("events_*")) if p.is_file()]
+        return [InputPartition(p) for p in self.files]
 
     def read(self, partition: InputPartition) -> Iterator[tuple]:
-        with open(partition.value, encoding="utf-8") as f:
-            for line in f:
+        from pyarrow import fs
+
+        where, _ = fs.FileSystem.from_uri(self.path if "://" in self.path else f"file://{self.path}")
+        with where.open_input_stream(partition.value) as f:
+            for line in io.TextIOWrapper(f, encoding="utf-8"):
                 e = json.loads(line)
                 if e.get("Event") == "SparkListenerTaskEnd":
                     i, m = e["Task Info"], e.get("Task Metrics") or {}
@@ -75,7 +81,7 @@ class _Reader(DataSourceReader):
 
 
 class EventLogSource(DataSource):
-    """``spark.read.format("flowdiag_eventlog").load(folder)``: task ends of local log files, a file a partition."""
+    """``spark.read.format("flowdiag_eventlog").load(folder)``: task ends of log files, a file a partition."""
 
     @classmethod
     def name(cls) -> str:

@@ -6,6 +6,7 @@ Streams read a growing folder with an explicit schema and run until all that is
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable, Iterator
 from typing import Any
 
@@ -110,10 +111,24 @@ def st_interval_join(t: Tables) -> DataFrame:
     return drained(a.join(b, F.expr("x = y and bt >= at and bt <= at + interval 1 hour")).select("a", "b"), "append")
 
 
-@query("st_watermark_late")
+@query(
+    "st_watermark_late",
+    f"SELECT event_type AS stage, {_second('ts')} // {_DAY} * {_DAY} AS start_s, {_STATS} FROM events WHERE ({_second('ts')} // {_DAY} + 1) * {_DAY} <= (SELECT {_second('max(ts)')} FROM events) - 3600 GROUP BY 1, 2",
+)
 def st_watermark_late(t: Tables) -> DataFrame:
-    """Windows that the watermark has closed: the newest stay open, rows behind it are dropped."""
-    return drained(_named(_stats(tasks(t).withWatermark("launch", "1 hour").groupBy("stage", F.window("launch", "1 day")))), "append")
+    """Windows that the watermark has closed: the newest stay open, and rows behind it are dropped.
+
+    The events come first; then, once the watermark has passed them, all but the last days' come again, late.
+    """
+    folder, spark = storage.shared_folder(t.spark), t.spark
+    again = t.events.where(F.col("ts") < F.lit(t.events.agg(F.max("ts")).first()[0]) - F.expr("interval 3 days"))
+    # Files are taken in the order of their times; the filter of late rows follows the watermark by one batch.
+    for name, part in (("a", t.events), ("b", t.events.limit(0)), ("c", t.events.limit(0)), ("d", again), ("e", t.events.limit(0))):
+        part.coalesce(1).write.parquet(f"{folder}/in/{name}")
+        time.sleep(0.05)
+    late = spark.readStream.schema(t.events.schema).option("recursiveFileLookup", "true").option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
+    rows = late.select(F.col("event_type").alias("stage"), F.col("ts").cast("timestamp").alias("launch"), F.col("value").alias("run_ms"))
+    return drained(_named(_stats(rows.withWatermark("launch", "1 hour").groupBy("stage", F.window("launch", "1 day")))), "append")
 
 
 @query("st_incremental_items", "SELECT w AS item, count(*) AS support FROM (SELECT doc_id, unnest(list_distinct(regexp_extract_all(lower(text), '\\p{L}+'))) AS w FROM documents) GROUP BY 1")
@@ -181,20 +196,19 @@ def st_stateful_straggler(t: Tables) -> DataFrame:
 
 @query("st_foreach_batch", "SELECT event_type AS stage, count(*) AS n, max(value) AS slowest FROM events GROUP BY 1")
 def st_foreach_batch(t: Tables) -> DataFrame:
-    """Each batch is merged into a result table: old and new summaries are combined."""
+    """Each batch is merged into a result table: batch n reads result n - 1 and writes result n, so a restart or a
+    retried batch finds what it needs and counts nothing twice."""
     folder, spark = storage.shared_folder(t.spark), t.spark
-    merged: dict[str, str] = {}
+    schema = "stage string, n long, slowest double"
 
     def merge(batch: DataFrame, number: int) -> None:
         new = batch.groupBy("stage").agg(F.count(F.lit(1)).alias("n"), F.max("run_ms").alias("slowest"))
-        both = new.unionByName(spark.read.parquet(merged["at"])) if merged else new
-        path = f"{folder}/{number}"
-        both.groupBy("stage").agg(F.sum("n").alias("n"), F.max("slowest").alias("slowest")).write.mode("overwrite").parquet(path)
-        merged["at"] = path
+        both = new.unionByName(spark.read.schema(schema).parquet(f"{folder}/out/{number - 1}")) if number else new
+        both.groupBy("stage").agg(F.sum("n").alias("n"), F.max("slowest").alias("slowest")).write.mode("overwrite").parquet(f"{folder}/out/{number}")
 
     q = tasks(t).writeStream.option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).foreachBatch(merge).start()
     q.awaitTermination()
-    return spark.read.parquet(merged["at"])
+    return spark.read.schema(schema).parquet(f"{folder}/out/{q.lastProgress['batchId']}")
 
 
 def monitor(spark: SparkSession, live: DataFrame, alert: Callable[[DataFrame], None]) -> Any:
