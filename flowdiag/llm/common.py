@@ -6,8 +6,7 @@ select the columns they need first, so extra columns with any name are ignored.
 
 from __future__ import annotations
 
-import tempfile
-import uuid
+import ctypes
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -16,6 +15,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from flowdiag import storage
 from flowdiag.ship import ship
 from flowdiag.sources.tables import spread
 
@@ -24,6 +24,9 @@ WHITE = "[\\x20\\x09-\\x0D]"
 BLANKS = " \t\n\x0b\x0c\r"
 WORD = "[^\\x20\\x09-\\x0D]+"
 
+#: The C library's call for that; None where the platform has none.
+_trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+
 DOC_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
@@ -58,23 +61,15 @@ def words(text: Column) -> Column:
     return F.when(spaced == "", F.expr("array()").cast("array<string>")).otherwise(F.split(spaced, f"{WHITE}+"))
 
 
-def scratch(spark: SparkSession) -> str:
-    """A new path in the folder that the cluster shares (``spark.checkpoint.dir``).
+#: df written to the shared folder and read back: lineage ends here, any executor may be lost.
+stored = storage.keep
 
-    Only a single-process session without that setting falls back to a local folder.
-    """
-    conf = spark.sparkContext.getConf()
-    root = conf.get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = tempfile.gettempdir() if conf.get("spark.master", "").startswith(("local[", "local")) and "cluster" not in conf.get("spark.master", "") else spark.conf.get("spark.sql.warehouse.dir")
-    return f"{root.rstrip('/')}/flowdiag/{uuid.uuid4().hex}"
-
-
-def stored(df: DataFrame) -> DataFrame:
-    """df written to the shared folder and read back: lineage ends here, any executor may be lost."""
-    path = scratch(df.sparkSession)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+def tidy() -> None:
+    """Give idle memory of Arrow and of the allocator back; workers live on between tasks and stages."""
+    pa.default_memory_pool().release_unused()
+    if _trim is not None:
+        _trim(0)
 
 
 def class_sample(df: DataFrame, key: str, label: str, per_class: int) -> DataFrame:
