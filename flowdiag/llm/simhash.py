@@ -8,9 +8,10 @@ more than ``distance`` in any coordinate can't be near (triangle inequality), so
 their largest coordinate difference, first coordinate by sorting, and only survivors are verified.
 
 Scale: one fingerprint row a document is written; buckets hold distinct fingerprints only, so copies
-never meet; a task streams sorted buckets and sends on a spanning star of what it linked, at most one
-edge a fingerprint and bucket.  Fingerprints near one another are bounded by the ball of radius
-``distance`` (under 700,000), so a bucket of one crowded ball still fits a task.
+never meet; a task streams sorted buckets, joins as it goes and sends on a spanning star, at most one
+edge a fingerprint and bucket.  Any fingerprints may share two blocks, so a bucket with over ``HOT`` of
+them is split by a third block, which two within the distance must share as well; what is left in a
+split bucket agrees in some 30 of 64 bits and is one task's work, 40 bytes a fingerprint.
 
 Defined results: null, empty and blank texts have fingerprint 0 and link like others; fewer words than
 a shingle make one shingle; repeated rows are one row each with the same class.
@@ -61,10 +62,14 @@ def fingerprints(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     return common.texts(docs).mapInArrow(run, "doc_id long, fp long")
 
 
+def cuts_of(n: int, width: int = 64) -> list[int]:
+    """Ends of n blocks of like size."""
+    return [round(width * i / n) for i in range(n + 1)]
+
+
 def bucket_keys(fp: Column, distance: int) -> Column:
     """All pairs of blocks with their values, as one long each."""
-    n = distance + 2
-    cuts = [round(64 * i / n) for i in range(n + 1)]
+    n, cuts = distance + 2, cuts_of(distance + 2)
     block = [F.shiftrightunsigned(fp, a).bitwiseAND(F.lit((1 << (b - a)) - 1)) for a, b in zip(cuts, cuts[1:])]
     wide = max(b - a for a, b in zip(cuts, cuts[1:]))
     return F.array(*[F.shiftleft(block[i], wide).bitwiseOR(block[j]).bitwiseOR(F.lit(k << (2 * wide))) for k, (i, j) in enumerate(combinations(range(n), 2))])
@@ -74,26 +79,36 @@ def pivots(n: int = PIVOTS) -> np.ndarray:
     return np.random.default_rng(20).integers(0, 2**63, n, dtype=np.uint64) * np.uint64(2) + np.arange(n, dtype=np.uint64) % np.uint64(2)
 
 
+def tables_of(fps: np.ndarray, refs: np.ndarray) -> np.ndarray:
+    """The pivot table: each fingerprint's distances to the reference fingerprints."""
+    return np.bitwise_count(fps[:, None] ^ refs[None, :]).astype(np.int8)
+
+
+def near(tables: np.ndarray, fps: np.ndarray, i: np.ndarray, j: np.ndarray, distance: int) -> np.ndarray:
+    """Which pairs (i, j) are within ``distance`` bits: discarded by any coordinate, survivors verified."""
+    at = np.arange(len(i))
+    for c in range(tables.shape[1]):
+        at = at[np.abs(tables[j[at], c] - tables[i[at], c]) <= distance]
+    return at[np.bitwise_count(fps[i[at]] ^ fps[j[at]]) <= distance]
+
+
+def window_ends(keys: np.ndarray, first: np.ndarray, distance: int) -> np.ndarray:
+    """Sorted by key and first coordinate: the position after the last that may be near each row."""
+    rank = np.concatenate([[0], np.cumsum(keys[1:] != keys[:-1])]).astype(np.int64) * 256 + first
+    return np.searchsorted(rank, rank + distance, side="right")
+
+
 def near_pairs(keys: np.ndarray, fps: np.ndarray, distance: int, refs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Positions of pairs in one bucket within ``distance`` bits."""
+    """Positions of all pairs of equal key within ``distance`` bits, for small tables only."""
     fps = fps.view(np.uint64)
-    tables = np.bitwise_count(fps[:, None] ^ refs[None, :]).astype(np.int8)
+    tables = tables_of(fps, refs)
     order = np.lexsort((tables[:, 0], keys))
-    keys, tables, sorted_fps = keys[order], tables[order], fps[order]
-    left, right = [], []
-    at, step = np.arange(len(keys) - 1), 1
-    while len(at):
-        at = at[at + step < len(keys)]
-        # Sorted by key and first coordinate: once either is too far it stays so.
-        at = at[(keys[at] == keys[at + step]) & (tables[at + step, 0] - tables[at, 0] <= distance)]
-        some = at
-        for c in range(1, tables.shape[1]):
-            some = some[np.abs(tables[some + step, c] - tables[some, c]) <= distance]
-        some = some[np.bitwise_count(sorted_fps[some] ^ sorted_fps[some + step]) <= distance]
-        left.append(order[some])
-        right.append(order[some + step])
-        step += 1
-    return (np.concatenate(left), np.concatenate(right)) if left else (np.zeros(0, np.int64),) * 2
+    keys, tables, fps = keys[order], tables[order], fps[order]
+    n = np.maximum(window_ends(keys, tables[:, 0], distance) - np.arange(len(keys)) - 1, 0)
+    i = np.repeat(np.arange(len(keys)), n)
+    j = i + 1 + np.arange(len(i)) - np.repeat(np.cumsum(n) - n, n)
+    some = near(tables, fps, i, j, distance)
+    return order[i[some]], order[j[some]]
 
 
 def stars(a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:
@@ -109,31 +124,100 @@ def stars(a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:
             return root
 
 
-def links(distinct: DataFrame, distance: int = DISTANCE, n_pivots: int = PIVOTS) -> DataFrame:
+def roots(keys: np.ndarray, fps: np.ndarray, distance: int, refs: np.ndarray) -> np.ndarray:
+    """For rows of whole buckets: a position that stands for all rows linked in the row's bucket.
+
+    Each row looks at later rows of its window one by one and jumps over runs that it is already joined
+    to, so a crowd of near fingerprints costs a few looks a row, and no pair is held after it was used.
+    """
+    fps = fps.view(np.uint64)
+    tables = tables_of(fps, refs)
+    order = np.lexsort((tables[:, 0], keys))
+    keys, tables, fps = keys[order], tables[order], fps[order]
+    n, end = len(keys), window_ends(keys, tables[:, 0], distance)
+    root, at = np.arange(n), np.arange(n)
+    ptr, after = at + 1, at + 1  # after: the next row with another root
+    while True:
+        alive = ptr < end[at]
+        at, ptr = at[alive], ptr[alive]
+        if not len(at):
+            break
+        joined = root[ptr] == root[at]
+        ptr[joined] = after[ptr[joined]]
+        inside = ptr < end[at]
+        x, y = at[inside], ptr[inside]
+        linked = near(tables, fps, x, y, distance)
+        ptr[inside] += 1
+        if len(linked):
+            ends, place = np.unique(np.concatenate([root[x[linked]], root[y[linked]]]), return_inverse=True)
+            moved = np.arange(n)
+            moved[ends] = ends[stars(place[: len(linked)], place[len(linked) :], len(ends))]
+            root = moved[root]
+            cuts = np.append(np.flatnonzero(root[1:] != root[:-1]) + 1, n)
+            after = cuts[np.searchsorted(cuts, np.arange(n), side="right")] if n > 1 else np.array([n])
+    out = np.empty(n, np.int64)
+    out[order] = order[root]
+    return out
+
+
+#: A bucket with more fingerprints than this is dealt anew by a third block.
+HOT = 20_000
+
+
+def third_keys(fp: Column, key: Column, distance: int) -> Column:
+    """Keys that split a bucket: its pair of blocks is equal, so all differing bits are among the others; of
+    distance + 1 cuts of these at least one is equal."""
+    edges = cuts_of(distance + 2)
+    wide = max(b - a for a, b in zip(edges, edges[1:]))
+    rests = []
+    for i, j in combinations(range(distance + 2), 2):
+        rest, width = F.lit(0).cast("long"), 0
+        for k, (a, b) in enumerate(zip(edges, edges[1:])):
+            if k not in (i, j):
+                rest = rest.bitwiseOR(F.shiftleft(F.shiftrightunsigned(fp, a).bitwiseAND(F.lit((1 << (b - a)) - 1)), width))
+                width += b - a
+        at = cuts_of(distance + 1, width)
+        rests.append(F.array(*[F.xxhash64(key, F.lit(c), F.shiftrightunsigned(rest, a).bitwiseAND(F.lit((1 << (b - a)) - 1))) for c, (a, b) in enumerate(zip(at, at[1:]))]))
+    return F.element_at(F.array(*rests), (F.shiftrightunsigned(key, 2 * wide) + 1).cast("int"))
+
+
+def dealt(distinct: DataFrame, distance: int, hot: int) -> DataFrame:
+    """(fp, key): any two within ``distance`` bits share a key; crowded buckets are split."""
+    rows = distinct.select("fp", F.explode(bucket_keys(F.col("fp"), distance)).alias("key"))
+    # Counted by key with partial sums; a crowded key has over ``hot`` rows, so these are few.
+    crowded = common.stored(rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > hot).select("key", F.lit(True).alias("split")))
+    if crowded.isEmpty():
+        return rows
+    marked = rows.join(crowded, "key", "left")
+    return marked.select("fp", F.explode(F.when(F.col("split"), third_keys(F.col("fp"), F.col("key"), distance)).otherwise(F.array("key"))).alias("key"))
+
+
+def links(distinct: DataFrame, distance: int = DISTANCE, n_pivots: int = PIVOTS, hot: int = HOT) -> DataFrame:
     """(a, b): for the fingerprints of each bucket, edges that connect exactly what links connect."""
     refs = pivots(n_pivots)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def solve(keys: np.ndarray, fps: np.ndarray) -> pa.RecordBatch:
-            a, b = near_pairs(keys, fps, distance, refs)
-            root = stars(a, b, len(fps))
+        def solve(held: list[tuple[np.ndarray, np.ndarray]]) -> pa.RecordBatch:
+            keys, fps = (np.concatenate(x) for x in zip(*held))
+            root = roots(keys, fps, distance, refs)
             child = np.flatnonzero(root != np.arange(len(fps)))
             return pa.RecordBatch.from_arrays([pa.array(fps[child]), pa.array(fps[root[child]])], ["a", "b"])
 
-        keys, fps = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        held: list[tuple[np.ndarray, np.ndarray]] = []
         for batch in batches:
-            keys = np.concatenate([keys, batch.column("key").to_numpy()])
-            fps = np.concatenate([fps, batch.column("fp").to_numpy()])
+            if not batch.num_rows:
+                continue
+            keys, fps = batch.column("key").to_numpy(), batch.column("fp").to_numpy()
             # The last bucket may go on in the next batch.
-            cut = int(np.searchsorted(keys, keys[-1])) if len(keys) else 0
+            cut = int(np.searchsorted(keys, keys[-1]))
             if cut:
-                yield solve(keys[:cut], fps[:cut])
-                keys, fps = keys[cut:], fps[cut:]
-        if len(keys):
-            yield solve(keys, fps)
+                yield solve([*held, (keys[:cut], fps[:cut])])
+                held = []
+            held.append((keys[cut:], fps[cut:]))
+        if held:
+            yield solve(held)
 
-    dealt = distinct.select("fp", F.explode(bucket_keys(F.col("fp"), distance)).alias("key"))
-    return dealt.repartition("key").sortWithinPartitions("key").mapInArrow(run, "a long, b long")
+    return dealt(distinct, distance, hot).repartition("key").sortWithinPartitions("key").mapInArrow(run, "a long, b long")
 
 
 def classes(docs: DataFrame, width: int = WIDTH, distance: int = DISTANCE) -> DataFrame:
