@@ -279,22 +279,32 @@ def barrier_loss(t: Tables) -> DataFrame:
     return balance.barrier_loss(all_loads(t)).withColumns({"slowest": F.round("slowest", 2), "lost": F.round("lost", 2)})
 
 
-@query("repack_costs")
+_KEY_COSTS = "k AS (SELECT {key} AS key, sum(l_quantity) AS cost FROM lineitem GROUP BY 1), o AS MATERIALIZED (SELECT key, cost, row_number() OVER (ORDER BY cost DESC, key) AS i FROM k)"
+_EACH, _FOLDED = _KEY_COSTS.format(key="l_suppkey"), _KEY_COSTS.format(key="l_suppkey % 32")
+
+
+def _repack_sql(n: int) -> str:
+    """Largest first, onto the least loaded: one recursion step a key, with the loads as a list."""
+    return f"""d{n} AS (SELECT 0::BIGINT AS i, NULL::BIGINT AS key, 0 AS p, list_transform(range({n}), lambda x: 0.0::DOUBLE) AS loads
+UNION ALL SELECT o.i, o.key, list_position(loads, list_min(loads)) - 1, list_concat(list_concat(loads[1:list_position(loads, list_min(loads)) - 1], [list_min(loads) + o.cost]), loads[list_position(loads, list_min(loads)) + 1:]) FROM d{n} d JOIN o ON o.i = d.i + 1)"""
+
+
+@query("repack_costs", f"WITH RECURSIVE {_EACH}, {_repack_sql(4)}, {_repack_sql(8)}, {_repack_sql(16)} " + " UNION ALL ".join(f"SELECT {n}::INTEGER AS n, max(b.c) AS before, (SELECT list_max(loads) FROM d{n} ORDER BY i DESC LIMIT 1) AS after FROM (SELECT sum(cost) AS c FROM o GROUP BY key % {n}) b" for n in (4, 8, 16)))
 def repack_costs(t: Tables) -> DataFrame:
-    """Makespan of key costs under hashing and after repacking, for several partition counts."""
+    """Makespan of key costs dealt by key modulo the partitions and after repacking, for several partition counts."""
     costs = t.lineitem.groupBy(F.col("l_suppkey").alias("key")).agg(F.sum("l_quantity").alias("cost"))
-    rows = [(n, *balance.repack(costs, n)[1:]) for n in (4, 8, 16)]
+    rows = [(n, *balance.repack(costs, n, dealt=F.col("key") % n)[1:]) for n in (4, 8, 16)]
     return t.spark.createDataFrame(rows, "n int, before double, after double")
 
 
-@query("repacked_rows", "SELECT l_suppkey % 32 AS key, count(*) AS n FROM lineitem GROUP BY 1")
+@query("repacked_rows", f"WITH RECURSIVE {_FOLDED}, {_repack_sql(8)} SELECT d.p::INTEGER AS partition, count(*) AS keys, sum(n)::BIGINT AS rows, sum(cost) AS cost FROM d8 d JOIN (SELECT l_suppkey % 32 AS key, count(*) AS n, sum(l_quantity) AS cost FROM lineitem GROUP BY 1) USING (key) GROUP BY 1")
 def repacked_rows(t: Tables) -> DataFrame:
-    """Rows dealt by the repacked key map: counts stay, the makespan falls."""
-    key = (F.col("l_suppkey") % 32).alias("key")
-    costs = t.lineitem.groupBy(key).agg(F.sum("l_quantity").alias("cost"))
-    place, _, _ = balance.repack(costs, 8)
+    """Rows dealt by the repacked key map, as they lie in the partitions afterwards."""
+    keyed = t.lineitem.select((F.col("l_suppkey") % 32).alias("key"), "l_quantity")
+    place, _, _ = balance.repack(keyed.groupBy("key").agg(F.sum("l_quantity").alias("cost")), 8)
     where = t.spark.createDataFrame(list(place.items()), "key long, _p int")
-    return t.lineitem.select(key).join(F.broadcast(where), "key").repartitionByRange(8, "_p").groupBy("key").agg(F.count(F.lit(1)).alias("n"))
+    dealt = keyed.join(F.broadcast(where), "key").repartitionById(8, F.col("_p"))
+    return dealt.groupBy(F.spark_partition_id().alias("partition")).agg(F.count_distinct("key").alias("keys"), F.count(F.lit(1)).alias("rows"), F.sum("l_quantity").alias("cost"))
 
 
 # ---- re-execution and adaptation -----------------------------------------------------------------

@@ -174,10 +174,12 @@ def stage_loads(log: Log) -> DataFrame:
 
 # ---- queries ----------------------------------------------------------------------------------------
 
-_SETTINGS = ", ".join(f"({n})" for n in (4, 16, 64))
+#: Counts of the registered queries; ``main`` sweeps all of COUNTS.
+FEW = (4, 16, 64)
+_SETTINGS = ", ".join(f"({n})" for n in FEW[::2])
 
 
-def _same(modes: dict[str, Callable[[int], DataFrame]], spark: SparkSession, counts=(4, 16, 64)) -> DataFrame:
+def _same(modes: dict[str, Callable[[int], DataFrame]], spark: SparkSession, counts=FEW[::2]) -> DataFrame:
     log = Log(spark)
     rows = [(mode, n, log.run("x", mode, n, 0, body, False)) for n in counts for mode, body in modes.items()]
     return spark.createDataFrame(rows, "mode string, n_partitions int, found long")
@@ -220,26 +222,26 @@ def x_reduce_tasks(t: Tables) -> DataFrame:
 @query("x_sweep_tree")
 def x_sweep_tree(t: Tables) -> DataFrame:
     """Run time of the prefix-tree miner against the partition count of both shuffles, with spread and sweet spot."""
-    return outcome(sweep_tree(Workload.of(t), t.spark, counts=(4, 8, 16, 32, 64)).table())
+    return outcome(sweep_tree(Workload.of(t), t.spark, FEW).table())
 
 
 @query("x_sweep_levelwise")
 def x_sweep_levelwise(t: Tables) -> DataFrame:
     """The level-wise miner against its input partitions: static, elastic and coalesced, with tasks saved."""
-    return outcome(sweep_levelwise(Workload.of(t), t.spark, counts=(2, 8, 16, 64)).table())
+    return outcome(sweep_levelwise(Workload.of(t), t.spark, FEW).table())
 
 
 @query("x_sweep_ranker")
 def x_sweep_ranker(t: Tables) -> DataFrame:
     """The ranker: a static sweep, and the count found there replayed in every configuration."""
-    return outcome(sweep_ranker(Workload.of(t), t.spark).table())
+    return outcome(sweep_ranker(Workload.of(t), t.spark, FEW).table())
 
 
 @query("x_contrast")
 def x_contrast(t: Tables) -> DataFrame:
     """Both miners side by side over the same partition counts: mean and variation."""
     w, log = Workload.of(t), Log(t.spark)
-    log.sweep("tree", {"static": w.tree}, (4, 16, 64)).sweep("levelwise", {"static": w.levels(Static)}, (4, 16, 64))
+    log.sweep("tree", {"static": w.tree}, FEW).sweep("levelwise", {"static": w.levels(Static)}, FEW)
     return sweep.job_contrast(log.table(), "tree", "levelwise")
 
 
@@ -287,3 +289,18 @@ def x_selectivity(t: Tables) -> DataFrame:
         rows.append((n, w.read_bytes, real, formula, *(policy.first_partitions(n, w.read_bytes, x, cores(t.spark)) for x in (real, formula))))
         storage.discard(lists, counts)
     return t.spark.createDataFrame(rows, "n_partitions int, read_bytes long, written long, formula long, by_written int, by_formula int")
+
+
+def main(folder: str, counts=COUNTS, repeats: int = REPEATS) -> None:
+    """All sweeps over a folder of tables, printed."""
+    spark = SparkSession.builder.getOrCreate()
+    spark.sparkContext.setLogLevel("OFF")
+    w = Workload.of(Tables(spark, folder))
+    for body in (sweep_tree, sweep_levelwise, sweep_ranker):
+        outcome(body(w, spark, counts, repeats).table()).orderBy("job", "mode", "n_partitions").show(100, False)
+
+
+if __name__ == "__main__":
+    import sys
+
+    main(sys.argv[1])

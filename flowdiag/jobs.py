@@ -215,6 +215,13 @@ def tree_miner_brands(t: Tables) -> DataFrame:
     return forest.mine_tree(tx, threshold(tx, 0.005))
 
 
+@query("sink_mined", _BRAND_SQL)
+def sink_mined(t: Tables) -> DataFrame:
+    """Mined itemsets written to the shared folder and read back."""
+    tx = src.brand_baskets(t.lineitem, t.part)
+    return storage.keep(forest.mine_tree(tx, threshold(tx, 0.005)))
+
+
 # ---- level-wise miner ----------------------------------------------------------------------------
 
 VERTICAL = f"{SENTENCES}, v AS MATERIALIZED (SELECT (tid // {src.SPREAD}) % {PARTS} AS part, code, tid FROM o)"

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import heapq
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from flowdiag.functions import stats
@@ -65,14 +65,16 @@ def barrier_loss(tasks: DataFrame) -> DataFrame:
     return tasks.groupBy("stage").agg(F.count(F.lit(1)).alias("n"), F.max("rt").alias("slowest"), (F.max("rt") * F.count(F.lit(1)) - F.sum("rt")).alias("lost"))
 
 
-def repack(costs: DataFrame, n: int, most: int = 1_000_000) -> tuple[dict, float, float]:
-    """(key -> partition, makespan before by hash, after): largest cost first, onto the least loaded.
+def repack(costs: DataFrame, n: int, most: int = 1_000_000, dealt: Column | None = None) -> tuple[dict, float, float]:
+    """(key -> partition, makespan before, after): largest cost first, onto the least loaded.
 
-    ``costs`` is a summary (key, cost) of at most ``most`` keys; rows are never gathered.
+    ``costs`` is a summary (key, cost) of at most ``most`` keys; rows are never gathered.  ``dealt`` is the
+    partition before, a hash of the key by default.  For more keys see ``repack_many``.
     """
     if costs.limit(most + 1).count() > most:
-        raise ValueError(f"more than {most} keys: range partitioning or salting suits them better")
-    before = costs.groupBy(F.pmod(F.hash("key"), F.lit(n))).agg(F.sum("cost").alias("c")).agg(F.max("c")).first()[0] or 0.0
+        raise ValueError(f"more than {most} keys: repack_many suits them better")
+    by = F.pmod(F.hash("key"), F.lit(n)) if dealt is None else dealt
+    before = costs.groupBy(by).agg(F.sum("cost").alias("c")).agg(F.max("c")).first()[0] or 0.0
     heap = [(0.0, p) for p in range(n)]
     place = {}
     for row in costs.orderBy(F.desc("cost"), "key").collect():
@@ -80,3 +82,17 @@ def repack(costs: DataFrame, n: int, most: int = 1_000_000) -> tuple[dict, float
         place[row["key"]] = p
         heapq.heappush(heap, (load + row["cost"], p))
     return place, float(before), max(load for load, _ in heap)
+
+
+def repack_many(costs: DataFrame, n: int, bins: int = 100_000) -> DataFrame:
+    """(key, partition) for any number of keys: light keys share ``bins`` hash bins, which are repacked beside the
+    keys that weigh more than a bin's share, so what is gathered is at most 2 * bins rows."""
+    total = costs.agg(F.sum("cost")).first()[0] or 0.0
+    heavy = costs.where(F.col("cost") > total / bins).select("key", "cost")  # at most ``bins``
+    light = costs.where(~(F.col("cost") > total / bins)).select("key", "cost", F.pmod(F.xxhash64("key"), F.lit(bins)).alias("bin"))
+    keys = heavy.select(F.struct(F.lit(0).alias("kind"), F.xxhash64("key").alias("id")).alias("key"), "cost")
+    both = keys.unionByName(light.groupBy("bin").agg(F.sum("cost").alias("cost")).select(F.struct(F.lit(1).alias("kind"), F.col("bin").alias("id")).alias("key"), "cost"))
+    place, _, _ = repack(both, n, 2 * bins)
+    where = costs.sparkSession.createDataFrame([(k["kind"], k["id"], p) for k, p in place.items()], "kind int, id long, partition int")
+    named = heavy.select("key", F.lit(0).alias("kind"), F.xxhash64("key").alias("id")).unionByName(light.select("key", F.lit(1).alias("kind"), F.col("bin").alias("id")))
+    return named.join(F.broadcast(where), ["kind", "id"]).select("key", "partition")

@@ -9,6 +9,7 @@ is found in one tree; shorter ones are the choices' supports themselves.
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Iterator
 
 import numpy as np
@@ -160,21 +161,45 @@ def project_relational(trees: DataFrame, min_count: int) -> DataFrame:
         level = storage.keep(merge_conditioned(raw, min_count))
 
 
+def _step(trees: DataFrame, min_count: int, n_project: int | None) -> tuple[DataFrame, DataFrame]:
+    """Trees conditioned one item deeper and merged: (frequent conds, their trees), both stored.
+
+    The sums are formed once; supports are sums of them.
+    """
+    sums = storage.keep(deeper(trees).groupBy("cond", "path").agg(F.sum("cnt").alias("cnt")))
+    frequent = storage.keep(supports(sums, min_count))
+    dealt = sums.repartition(n_project, "cond") if n_project else sums
+    below = storage.keep(dealt.join(frequent.select("cond"), "cond", "left_semi").where(F.size("path") > 0))
+    storage.discard(sums)
+    return frequent, below
+
+
 def mine_codes(paths: DataFrame, min_count: int, mu: int = 2, rho: int = 1, n_merge: int | None = None, n_project: int | None = None, strategy: str = "auto", clustered: bool = False, heavy: int = 2_000_000) -> DataFrame:
-    """(itemset array<int>, support); mu = rho = 0 is the unbalanced single tree."""
+    """(itemset array<int>, support); mu = rho = 0 is the unbalanced single tree.
+
+    ``auto`` adapts rho: a tree with over ``heavy`` items is conditioned further, again and again until its
+    parts are light, while light ones are projected as they are, one tree a task.  ``grouped`` projects all
+    trees at rho, ``relational`` none.
+    """
     base = local(paths) if clustered else counted(paths)
     merged = storage.keep(merge(split_by_prefix(base, mu), n_merge, clustered))
-    short = None
-    for r in range(1, rho + 1):
-        one = supports(condition(merged, r), min_count).select(F.col("cond").alias("itemset"), "support")
-        short = one if short is None else short.unionByName(one)
-    trees = storage.keep(merge_conditioned(condition(merged, rho), min_count, n_project))
-    if strategy == "auto":
-        # A tree goes to one Python task only if its items fit there.
-        weight = trees.groupBy("cond").agg(F.sum(F.size("path")).alias("n")).agg(F.max("n")).first()[0] or 0
-        strategy = "grouped" if weight <= heavy else "relational"
-    long = project(trees, min_count) if strategy == "grouped" else project_relational(trees, min_count)
-    return long if short is None else short.unionByName(long)
+    trees, parts = merged.select(F.expr(EMPTY).alias("cond"), "path", "cnt"), []
+    for _ in range(rho):
+        frequent, trees = _step(trees, min_count, n_project)
+        parts.append(frequent.select(F.col("cond").alias("itemset"), "support"))
+    if strategy == "relational":
+        parts.append(project_relational(trees, min_count))
+    while strategy == "auto":
+        weights = trees.groupBy("cond").agg(F.sum(F.size("path")).alias("n")).where(F.col("n") > heavy)
+        large = storage.keep(weights.select("cond"))
+        if large.isEmpty():
+            break
+        parts.append(project(trees.join(large, "cond", "left_anti"), min_count))
+        frequent, trees = _step(trees.join(large, "cond", "left_semi").select("cond", "path", "cnt"), min_count, n_project)
+        parts.append(frequent.select(F.col("cond").alias("itemset"), "support"))
+    if strategy != "relational":
+        parts.append(project(trees, min_count))
+    return functools.reduce(DataFrame.unionByName, parts)
 
 
 def mine_tree(tx: DataFrame, min_count: int, **options) -> DataFrame:

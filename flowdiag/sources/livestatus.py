@@ -37,6 +37,8 @@ def rows(spark: SparkSession, run_id: str, group: str, most: int = 100_000) -> t
     jobs = (tracker.getJobInfo(j) for j in tracker.getJobIdsForGroup(group))
     tasks, stages = [], []
     for i in sorted({s for j in jobs if j for s in j.stageIds}):
+        if tracker.getStageInfo(i) is None:  # skipped, and no longer kept
+            continue
         s = json.loads(mapper.writeValueAsString(store.lastStageAttempt(i)))
         if s["status"] == "SKIPPED":
             continue

@@ -185,6 +185,66 @@ def flag_slow(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) ->
     state.update((filled.tolist(), counts[filled].tolist()))
 
 
+_GROUPED = "stage string, executor long, task long, launch timestamp, run_ms double, median_ms double, group_size int"
+_OPEN = f"{_HISTOGRAM}, executors array<long>, firsts array<timestamp>, sizes array<int>"
+
+
+class _Held:
+    """A part of a state, for ``flag_slow`` inside another detector."""
+
+    def __init__(self, get: tuple | None) -> None:
+        self.exists, self.get = get is not None, get
+
+    def update(self, value: tuple) -> None:
+        self.get = value
+
+
+def flag_grouped(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState, gap_ms: int = 30) -> Iterator[pd.DataFrame]:
+    """Slow tasks with the size so far of their group: those of one executor launched within ``gap_ms`` of the
+    group's first.  The state adds one open group an executor to the histogram."""
+    held, open_ = _Held(state.get[:2] if state.exists else None), {}
+    if state.exists:
+        open_ = {e: (f, n) for e, f, n in zip(*state.get[2:])}
+    gap = pd.Timedelta(milliseconds=gap_ms)
+    for rows in batches:
+        for slow in flag_slow(key, iter([rows]), held):
+            found = slow.merge(rows[["task", "executor", "launch"]], on="task").sort_values(["launch", "task"])
+            sizes = []
+            for executor, launch in zip(found["executor"].tolist(), found["launch"].tolist()):
+                first, n = open_.get(executor, (launch, 0))
+                if not pd.Timedelta(0) <= pd.Timestamp(launch) - pd.Timestamp(first) <= gap:
+                    first, n = launch, 0
+                open_[executor] = (first, n + 1)
+                sizes.append(n + 1)
+            yield found.assign(group_size=sizes)[["stage", "executor", "task", "launch", "run_ms", "median_ms", "group_size"]]
+    bins, counts = held.get or ([], [])
+    state.update((bins, counts, list(open_), [pd.Timestamp(f).to_pydatetime() for f, _ in open_.values()], [n for _, n in open_.values()]))
+
+
+def grouped_tasks(live: DataFrame, gap_ms: int = 30) -> DataFrame:
+    """The live co-launch detector."""
+
+    def run(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        return flag_grouped(key, batches, state, gap_ms)
+
+    return live.groupBy("stage").applyInPandasWithState(run, _GROUPED, _OPEN, "append", GroupStateTimeout.NoTimeout)
+
+
+@query("st_co_launched")
+def st_co_launched(t: Tables) -> DataFrame:
+    """Slow tasks of the stream with their groups, an hour wide to fit the events."""
+    return drained(grouped_tasks(tasks(t), 3_600_000), "append")
+
+
+@query("st_gc_pressure", "SELECT user_id % 8 AS executor, date_trunc('day', ts) AS day, count(*) AS n, round(sum(value * (user_id % 8) / 40) / sum(value), 6) AS gc_share FROM events GROUP BY 1, 2")
+def st_gc_pressure(t: Tables) -> DataFrame:
+    """Share of garbage collection by executor and day on the live stream: the garbage-collection detector."""
+    executor = F.col("executor") % 8
+    gc = tasks(t).select(executor.alias("executor"), "launch", "run_ms", (F.col("run_ms") * executor / 40).alias("gc_ms"))
+    share = gc.groupBy("executor", F.window("launch", "1 day")).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("gc_ms") / F.sum("run_ms"), 6).alias("gc_share"))
+    return drained(share.select("executor", F.col("window.start").cast("timestamp_ntz").alias("day"), "n", "gc_share"), "complete")
+
+
 def slow_tasks(live: DataFrame) -> DataFrame:
     return live.groupBy("stage").applyInPandasWithState(flag_slow, _SLOW, _HISTOGRAM, "append", GroupStateTimeout.NoTimeout)
 

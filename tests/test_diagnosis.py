@@ -91,6 +91,21 @@ def test_repacking_beats_hashing(spark):
         balance.repack(costs, 8, most=100)
 
 
+def test_many_keys_are_repacked_by_bins(spark):
+    r = random.Random(4)
+    costs = spark.createDataFrame([(i, r.expovariate(0.1) + 500 * (i % 700 == 0)) for i in range(3000)], "key long, cost double")
+    where = balance.repack_many(costs, 8, bins=200)
+    loads = [x["c"] for x in where.join(costs, "key").groupBy("partition").agg(F.sum("cost").alias("c")).collect()]
+    assert where.count() == 3000 and len(loads) == 8 and max(loads) < 1.05 * sum(loads) / 8
+
+
+def test_heavy_tasks_on_slow_executors(spark):
+    tasks = spark.createDataFrame(planted(30), TASK)
+    rows = placement.heavy_on_slow(tasks).collect()
+    assert {r["task"] for r in rows} == set(range(249, 257)) and all(r["executor"] == "6" and r["task_share"] > 0.4 for r in rows)
+    assert placement.advise_stages(tasks).first()["advice"] == "keep its heavy tasks from 6"
+
+
 def test_stage_classes(spark):
     rows = [("a", i, 100, 10) for i in range(3)] + [("b", i, 100 * i, 10 * i) for i in range(1, 4)] + [("c", 1, 5, 5)]
     df = spark.createDataFrame(rows, "signature string, iteration int, input_bytes long, shuffle_write_bytes long")

@@ -45,6 +45,13 @@ def test_tree_miner(spark, options, db, limit):
     assert mined(forest.mine_tree(spark.createDataFrame(db, TX), limit, **options)) == brute(db, limit)
 
 
+@pytest.mark.parametrize("heavy", [0, 6, 20])
+def test_heavy_trees_are_conditioned_further(spark, heavy):
+    db = random_db(11, 60)
+    for rho in (0, 1):
+        assert mined(forest.mine_tree(spark.createDataFrame(db, TX), 3, rho=rho, heavy=heavy)) == brute(db, 3)
+
+
 @pytest.mark.parametrize("n_input, policy", [(1, None), (3, Static(5)), (8, ElasticSimilar(cores=2)), (4, Fixed(3)), (4, Aqe())])
 @pytest.mark.parametrize("db, limit", [(TINY, 1), (random_db(2), 4)])
 def test_levelwise_miner(spark, n_input, policy, db, limit):

@@ -37,3 +37,14 @@ def test_monitor_on_a_skewed_stage(spark, tmp_path):
     finally:
         q.stop()
     assert sorted(alerts) == [7, 8, 9]
+
+
+def test_groups_of_one_executor():
+    t0, state = pd.Timestamp("2024-01-01"), Memory()
+    rows = [(i, 1, t0 + pd.Timedelta(seconds=i), 10.0) for i in range(20)]
+    rows += [(100 + i, 6, t0 + pd.Timedelta(milliseconds=5_000 + m), 200.0) for i, m in enumerate((0, 10, 30, 31))] + [(200, 7, t0 + pd.Timedelta(milliseconds=5_010), 200.0)]
+    df = pd.DataFrame(rows, columns=["task", "executor", "launch", "run_ms"])
+    found = pd.concat(monitor.flag_grouped(("s",), iter([df]), state))
+    assert dict(zip(found["task"], found["group_size"])) == {100: 1, 101: 2, 102: 3, 103: 1, 200: 1}
+    later = pd.DataFrame([(300, 6, t0 + pd.Timedelta(milliseconds=5_050), 200.0)], columns=df.columns)
+    assert list(pd.concat(monitor.flag_grouped(("s",), iter([later]), state))["group_size"]) == [2]
