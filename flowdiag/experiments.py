@@ -273,7 +273,7 @@ def x_stage_classes(t: Tables) -> DataFrame:
     log.run("levelwise", "static", 16, 0, w.levels(Static), False)
     _, table = log.frames()
     named = table.withColumn("signature", F.concat_ws("/", F.substring_index("run_id", "-", 1), "signature"))
-    return stages.classify(named)
+    return stages.classify(named, 0.1)  # bytes as measured are compressed, so equal inputs differ a little
 
 
 @query("x_selectivity")

@@ -7,6 +7,7 @@ import heapq
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from flowdiag import schema
 from flowdiag.functions import stats
 
 METRICS = ("rt", "sr", "nr")
@@ -14,7 +15,7 @@ METRICS = ("rt", "sr", "nr")
 
 def of_tasks(tasks: DataFrame) -> DataFrame:
     """(stage, task, rt, sr, nr) of a TaskMetric table."""
-    ok = tasks.where("not failed")
+    ok = schema.require(tasks, "run_id", "stage_id", "task_id", "failed", "run_ms", "shuffle_read_bytes", "shuffle_read_records").where("not failed")
     return ok.select(F.concat_ws("/", "run_id", F.col("stage_id").cast("string")).alias("stage"), F.col("task_id").alias("task"), F.col("run_ms").cast("double").alias("rt"), F.col("shuffle_read_bytes").cast("double").alias("sr"), F.col("shuffle_read_records").cast("double").alias("nr"))
 
 

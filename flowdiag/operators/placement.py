@@ -9,8 +9,11 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from flowdiag import schema
+
 
 def of_tasks(tasks: DataFrame) -> DataFrame:
+    schema.require(tasks, "run_id", "stage_id", "task_id", "executor_id", "failed", "launch_ms", "run_ms", "gc_ms")
     stage = F.concat_ws("/", "run_id", F.col("stage_id").cast("string"))
     return tasks.where("not failed").select(stage.alias("stage"), F.col("task_id").alias("task"), F.col("executor_id").alias("executor"), "launch_ms", "run_ms", "gc_ms")
 
