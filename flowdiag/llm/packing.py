@@ -22,6 +22,7 @@ from __future__ import annotations
 
 import functools
 import heapq
+import os
 import zlib
 from collections.abc import Iterator
 
@@ -39,6 +40,10 @@ WINDOW, END = 2048, 1
 PART = "<|endoftext|>"
 
 
+#: A text whose ids tell whether a vocabulary can be read word by word.
+PROBE = "One two,Three four! it's 5-6.\n\n  seven\tEIGHT\u00e9 nine"
+
+
 class WordIds:
     """Ids of words by a tokenizer file; a bounded table answers for words met before.
 
@@ -46,6 +51,8 @@ class WordIds:
     """
 
     def __init__(self, path: str, most: int = 400_000) -> None:
+        # A task has one core; threads of the tokenizer's own would each keep an arena of memory.
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer, self.most = Tokenizer.from_file(path), most
@@ -55,6 +62,10 @@ class WordIds:
         self.plain.normalizer = None
         self.plain.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
         self.clear()
+        whole = self.tokenizer.encode(PROBE, add_special_tokens=False).ids
+        if self.part is None or whole != self.ids(pa.array([PROBE]))[0].tolist():
+            raise ValueError(f"{path}: ids of words don't make up the ids of a text (words cross white space, or capitals count)")
+        self.clear()
 
     def clear(self) -> None:
         self.known: dict[str, int] = {}
@@ -113,11 +124,6 @@ class WordIds:
 SLICE = 3 << 20
 
 
-def tidy() -> None:
-    """Give Arrow's idle memory back between slices."""
-    pa.default_memory_pool().release_unused()
-
-
 @functools.lru_cache(1)
 def word_ids(path: str) -> WordIds:
     """One table for each Python worker, so later tasks find earlier tasks' words."""
@@ -228,7 +234,7 @@ def pack(docs: DataFrame, tokenizer_file: str, window: int = WINDOW, grain: int
             for doc_id, ids in zip(b.column("doc_id").to_pylist(), words.ids(b.column("text"))):
                 packer.add(doc_id, np.append(ids, np.uint32(END)).astype("<u4"))
             yield packer.take()
-            tidy()
+            common.tidy()
         packer.flush()
         yield packer.take()
 

@@ -40,6 +40,16 @@ def test_word_ids_equal_whole_text_ids(spark, sf):
             assert ids.ids == got.tolist(), text[:80]
 
 
+def test_vocabularies_that_cross_words_are_refused(tmp_path):
+    from tokenizers import Tokenizer, models, pre_tokenizers
+
+    cased = Tokenizer(models.WordLevel({"<|endoftext|>": 0, "One": 1, "?": 2}, unk_token="?"))
+    cased.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
+    cased.save(f"{tmp_path}/cased.json")
+    with pytest.raises(ValueError):
+        packing.WordIds(f"{tmp_path}/cased.json")
+
+
 def test_packing_round_trip(spark, sf):
     from tokenizers import Tokenizer
 
