@@ -3,9 +3,13 @@
 import collections
 import re
 
+from pyspark.sql import functions as F
+
 import corpus_pipeline
 from flowdiag.llm import common, queries
-from tests.llm.test_exact import plain_components, plain_fingerprint, plain_lines, plain_measures
+from tests.llm.test_edges import ROWS, SCHEMA
+from tests.llm.test_exact import plain_lines, plain_measures
+from tests.llm.test_neardup import plain_kept
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -36,10 +40,8 @@ def test_stages(spark, sf):
         assert hashlib.sha256((r[1] or "").encode()).hexdigest() == want[r[0]][2]
         assert r[4] == len(r[1])
 
-    fps = [(r[0], plain_fingerprint(r[1])) for r in sorted(lined)]
-    pairs = [(i, j) for i in range(len(fps)) for j in range(i + 1, len(fps)) if (fps[i][1] ^ fps[j][1]).bit_count() <= 4]
-    roots = plain_components(len(fps), pairs)
-    assert sorted(r[0] for r in single) == sorted({fps[c][0] for c in roots})
+    # Five-word shingles and a similarity of 0.8 or more, as for all stages on word shingles.
+    assert sorted(r[0] for r in single) == plain_kept([(r[0], r[1]) for r in lined])
 
     copies = collections.Counter(r[0] for r in mixed)
     assert set(copies) <= {r[0] for r in single} and set(copies.values()) <= {1, 2}
@@ -61,6 +63,19 @@ def test_run_equals_stages(spark):
     assert corpus_pipeline.ORACLE_SQL is None
 
 
+def test_run_on_nasty_and_empty_tables(spark, tmp_path):
+    """Null, empty, blank and very long texts, repeated rows and ids, extra columns; and no rows at all."""
+    words = [f"word{i}" for i in range(40)]
+    good = [(100 + i, " ".join(words[i:] + words[:i]) + f" ending{i}.", None, None, None) for i in range(3)]
+    rows = [*ROWS, *good, good[0], (None, " ".join(f"other{i}" for i in range(30)), "en", "a", 1)]
+    for name, some in (("nasty", rows), ("none", [])):
+        df = spark.createDataFrame(some, SCHEMA).withColumn("key", F.lit("clash")).withColumn("part", F.lit(1))
+        df.write.parquet(f"{tmp_path}/{name}/documents.parquet")
+        out = corpus_pipeline.run(spark, f"{tmp_path}/{name}").collect()
+        assert bool(out) == bool(some)
+        assert {r["doc_id"] for r in out} <= {None, 100, 101, 102}
+
+
 def test_registered():
     names = queries.queries()
     assert [n for n in range(1, 11) if sum(k.startswith(f"op{n}_") for k in names) != 1] == [] and "pipeline" in names
