@@ -1,27 +1,31 @@
 """Line dedup with sharded cuckoo filters over exact reference tables.
 
 A line's key is the stripped, lower-cased line; keys travel as two 64-bit hashes.  The index has
-* postings: one row a (key, document), the exact reference table;
+* postings: one row a line that is long enough, with its document and place, the exact reference table;
 * frequent: keys held by at least ``min_docs`` documents, with their reference count and keeper (the
   largest doc_id, which keeps its lines);
 * filters: one cuckoo filter a shard over the frequent keys' first hash.
 A line is looked up in the filter first; only lines that pass reach the exact table, which corrects
-the filter's rare false positives.  Inserting documents adds postings, deleting removes them, and the
-filters take in or give up exactly the keys whose frequency changed, so dedup can be undone.
+the filter's rare false positives.  Inserting documents adds postings, deleting hides them; either
+counts only the keys of the documents concerned anew, and the filters take in or give up exactly the
+keys whose frequency changed, so dedup can be undone.  ``compact`` writes the postings anew after many
+changes.
 
 Scale: keys are counted with map-side combining, so a line held by every document is one row a task.
-Filters are broadcast while all of them fit ``BROADCAST_BYTES``; beyond that every posting goes to
-the exact table.  The one row-wise join by key is a plain equi-join that AQE may split.
+Shards grow in number with the keys.  Filters are broadcast while all of them fit ``BROADCAST_BYTES``;
+beyond that every posting goes to the exact table.  A document's drops are places of lines, applied in
+time linear in its lines; texts are shuffled to meet them only where lines drop (up to ``MOST_IDS`` such
+documents, which are told to every executor; with more of them all texts are).
 
 Defined results: a null or empty text is one empty line; repeated rows of a doc_id count once as a
-holder and are all trimmed alike; lines under ``min_length`` code points always stay.
+holder and lose their own lines each; lines under ``min_length`` code points always stay.
 """
 
 from __future__ import annotations
 
 import struct
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
@@ -31,8 +35,12 @@ from pyspark.sql import functions as F
 
 from . import common
 
-MIN_LENGTH, MIN_DOCS, SHARDS = 40, 5, 64
+MIN_LENGTH, MIN_DOCS = 40, 5
 BROADCAST_BYTES = 64 << 20
+#: Fewest shards, and keys a shard beyond them.
+SHARDS, SHARD_KEYS = 64, 1_000_000
+#: Documents, or changed keys, that are broadcast at most (some 40 bytes each).
+MOST_IDS = 1_000_000
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -138,27 +146,45 @@ def key_hash(line: Column, min_length: int) -> Column:
     return F.when(F.length(line) >= min_length, common.let(key_of(line), pair))
 
 
+def body(text: Column) -> Column:
+    """Tells texts of a repeated doc_id apart."""
+    return F.xxhash64(F.coalesce(text, F.lit("")))
+
+
 def postings(docs: DataFrame, min_length: int = MIN_LENGTH) -> DataFrame:
-    """(k1, k2, doc_id), a key once for each row of docs."""
-    keys = F.array_distinct(F.array_compact(F.transform(lines(F.col("text")), lambda x: key_hash(x, min_length))))
-    return common.texts(docs).select("doc_id", F.explode(keys).alias("k")).select("k.k1", "k.k2", "doc_id")
+    """(k1, k2, doc_id, body, at): a row a line that is long enough, with its place."""
+    keyed = F.transform(lines(F.col("text")), lambda x, i: F.struct(key_hash(x, min_length).alias("k"), i.alias("at")))
+    rows = common.texts(docs).select("doc_id", body(F.col("text")).alias("body"), F.explode(F.filter(keyed, lambda x: x["k"].isNotNull())).alias("x"))
+    return rows.select("x.k.k1", "x.k.k2", "doc_id", "body", "x.at")
+
+
+def shards_for(n_keys: int) -> int:
+    n = SHARDS
+    while n * SHARD_KEYS < n_keys:
+        n *= 2
+    return n
 
 
-def shard(k1: Column) -> Column:
-    return F.pmod(F.shiftright(k1, 24), F.lit(SHARDS)).cast("int")
+def shard(k1: Column, n: int) -> Column:
+    return F.pmod(F.shiftright(k1, 24), F.lit(n)).cast("int")
+
+
+def few(df: DataFrame) -> DataFrame:
+    """df as a broadcast side if it has at most MOST_IDS rows."""
+    return F.broadcast(df) if df.limit(MOST_IDS + 1).count() <= MOST_IDS else df
 
 
 FILTERS = "shard int, data binary"
 
 
-def build_filters(frequent: DataFrame) -> DataFrame:
+def build_filters(frequent: DataFrame, shards: int = SHARDS) -> DataFrame:
     def build(keys: pd.DataFrame) -> pd.DataFrame:
         return pd.DataFrame({"shard": [keys["shard"].iloc[0]], "data": [Cuckoo.of(keys["k1"].to_numpy()).dump()]})
 
-    return frequent.select(shard(F.col("k1")).alias("shard"), "k1").groupBy("shard").applyInPandas(build, FILTERS)
+    return frequent.select(shard(F.col("k1"), shards).alias("shard"), "k1").groupBy("shard").applyInPandas(build, FILTERS)
 
 
-def update_filters(filters: DataFrame, changed: DataFrame) -> DataFrame:
+def update_filters(filters: DataFrame, changed: DataFrame, shards: int = SHARDS) -> DataFrame:
     """changed: (k1, added).  Added keys go in, others come out; a full filter is an error of the caller's size."""
 
     def update(old: pd.DataFrame, keys: pd.DataFrame) -> pd.DataFrame:
@@ -171,11 +197,11 @@ def update_filters(filters: DataFrame, changed: DataFrame) -> DataFrame:
                 return pd.DataFrame({"shard": [number], "data": [b""]})
         return pd.DataFrame({"shard": [number], "data": [box.dump()]})
 
-    changed = changed.select(shard(F.col("k1")).alias("shard"), "k1", "added")
+    changed = changed.select(shard(F.col("k1"), shards).alias("shard"), "k1", "added")
     return filters.groupBy("shard").cogroup(changed.groupBy("shard")).applyInPandas(update, FILTERS)
 
 
-def probe(rows: DataFrame, filters: DataFrame) -> DataFrame:
+def probe(rows: DataFrame, filters: DataFrame, shards: int = SHARDS) -> DataFrame:
     """The rows whose k1 a filter admits; all rows if the filters are too large to broadcast."""
     size = filters.agg(F.sum(F.octet_length("data"))).first()[0] or 0
     if size > BROADCAST_BYTES:
@@ -186,7 +212,7 @@ def probe(rows: DataFrame, filters: DataFrame) -> DataFrame:
         loaded = {s: Cuckoo.load(d) for s, d in boxes.value.items()}
         for b in batches:
             k1 = b.column("k1").to_numpy(zero_copy_only=False)
-            number = (k1 >> 24) % SHARDS
+            number = (k1 >> 24) % shards
             hit = np.zeros(len(k1), bool)
             for s, box in loaded.items():
                 at = np.flatnonzero(number == s)
@@ -204,53 +230,70 @@ def frequent_keys(held: DataFrame, min_docs: int) -> DataFrame:
 
 @dataclass(frozen=True)
 class LineIndex:
-    """postings, frequent keys and filters, each a stored table."""
+    """postings, frequent keys and filters; the postings may be a view of several stored tables."""
 
     held: DataFrame
     frequent: DataFrame
     filters: DataFrame
     min_length: int
     min_docs: int
+    shards: int
 
     @classmethod
     def build(cls, docs: DataFrame, min_length: int = MIN_LENGTH, min_docs: int = MIN_DOCS) -> LineIndex:
         """Rows per key bound documents per key from above; only keys that pass get a filter entry and an exact count."""
         held = common.stored(postings(docs, min_length))
-        rough = held.groupBy("k1", "k2").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_docs)
-        filters = common.stored(build_filters(rough))
-        frequent = common.stored(frequent_keys(probe(held, filters), min_docs))
-        return cls(held, frequent, filters, min_length, min_docs)
-
-    def _changed(self, held: DataFrame) -> LineIndex:
-        frequent = common.stored(frequent_keys(held, self.min_docs))
-        was, now = self.frequent.select("k1", "k2"), frequent.select("k1", "k2")
+        rough = common.stored(held.groupBy("k1", "k2").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_docs).select("k1"))
+        shards = shards_for(rough.count())
+        filters = common.stored(build_filters(rough, shards))
+        frequent = common.stored(frequent_keys(probe(held, filters, shards), min_docs))
+        return cls(held, frequent, filters, min_length, min_docs, shards)
+
+    def _changed(self, held: DataFrame, touched: DataFrame) -> LineIndex:
+        """touched: the keys (k1, k2) of the documents that came or went; only they are counted anew."""
+        keys = few(common.stored(touched.select("k1", "k2").distinct()))
+        again = common.stored(frequent_keys(held.join(keys, ["k1", "k2"], "left_semi"), self.min_docs))
+        frequent = common.stored(self.frequent.join(keys, ["k1", "k2"], "left_anti").select(*self.frequent.columns).unionByName(again))
+        was, now = self.frequent.join(keys, ["k1", "k2"], "left_semi").select("k1", "k2"), again.select("k1", "k2")
         changed = now.join(was, ["k1", "k2"], "left_anti").withColumn("added", F.lit(True)).unionByName(was.join(now, ["k1", "k2"], "left_anti").withColumn("added", F.lit(False)))
-        filters = common.stored(update_filters(self.filters, changed))
+        filters = common.stored(update_filters(self.filters, changed, self.shards))
         full = filters.where(F.octet_length("data") == 0).select("shard")
-        rebuilt = build_filters(frequent.withColumn("shard", shard(F.col("k1"))).join(full, "shard", "left_semi"))
-        return LineIndex(held, frequent, common.stored(filters.where(F.octet_length("data") > 0).unionByName(rebuilt)), self.min_length, self.min_docs)
+        rebuilt = build_filters(frequent.withColumn("shard", shard(F.col("k1"), self.shards)).join(full, "shard", "left_semi"), self.shards)
+        return replace(self, held=held, frequent=frequent, filters=common.stored(filters.where(F.octet_length("data") > 0).unionByName(rebuilt)))
 
     def insert(self, docs: DataFrame) -> LineIndex:
-        return self._changed(common.stored(self.held.unionByName(postings(docs, self.min_length))))
+        new = common.stored(postings(docs, self.min_length))
+        return self._changed(self.held.unionByName(new), new)
 
     def delete(self, doc_ids: DataFrame) -> LineIndex:
-        return self._changed(common.stored(self.held.join(doc_ids.select("doc_id").distinct(), "doc_id", "left_anti").select("k1", "k2", "doc_id")))
+        gone = few(common.stored(doc_ids.select("doc_id").distinct()))
+        removed, left = (self.held.join(gone, "doc_id", how).select(*self.held.columns) for how in ("left_semi", "left_anti"))
+        return self._changed(left, removed)
+
+    def compact(self) -> LineIndex:
+        return replace(self, held=common.stored(self.held))
 
     def dropped(self) -> DataFrame:
-        """(doc_id, drop): the keys whose lines the document loses."""
-        hits = probe(self.held, self.filters)
+        """(doc_id, body, drop): the places of the lines that the text loses."""
+        hits = probe(self.held, self.filters, self.shards)
         lost = hits.join(self.frequent, ["k1", "k2"]).where(F.col("doc_id") < F.col("keeper"))
-        return lost.groupBy("doc_id").agg(F.collect_set(F.struct("k1", "k2")).alias("drop"))
+        return lost.groupBy("doc_id", "body").agg(F.collect_set("at").alias("drop"))
 
 
 def trim(docs: DataFrame, index: LineIndex) -> DataFrame:
     """docs with ``kept_text``, ``n_lines`` and ``n_dropped`` added."""
-    drop = index.dropped().withColumnRenamed("doc_id", "_id")
-    joined = docs.join(drop.withColumnRenamed("drop", "_drop"), docs["doc_id"] == F.col("_id"), "left").drop("_id")
+    drop = common.stored(index.dropped()).select(F.col("doc_id").alias("_id"), F.col("body").alias("_body"), F.col("drop").alias("_drop"))
+    here = docs["doc_id"] == F.col("_id")
+    ids = drop.select("_id").distinct()
+    side = few(ids)
+    some, rest = (docs, None) if side is ids else (docs.join(side, here, "left_semi"), docs.join(side, here, "left_anti"))
+    joined = some.join(drop, (some["doc_id"] == F.col("_id")) & (body(some["text"]) == F.col("_body")), "left").drop("_id", "_body")
+    if rest is not None:
+        joined = joined.unionByName(rest.withColumn("_drop", F.lit(None).cast("array<int>")))
     text = F.coalesce("text", F.lit(""))
-    stays = lambda x: ~F.coalesce(F.array_contains(F.col("_drop"), key_hash(x, index.min_length)), F.lit(False))
+    stay = lambda xs: F.array_except(F.sequence(F.lit(0), F.size(xs) - 1), F.col("_drop"))
     kept = F.when(F.col("_drop").isNull(), F.struct(text.alias("text"), F.lit(0).alias("n"))).otherwise(
-        common.let(lines(text), lambda xs: common.let(F.filter(xs, stays), lambda ys: F.struct(F.array_join(ys, "\n").alias("text"), (F.size(xs) - F.size(ys)).alias("n"))))
+        common.let(lines(text), lambda xs: common.let(stay(xs), lambda at: F.struct(F.array_join(F.transform(at, lambda i: F.get(xs, i)), "\n").alias("text"), (F.size(xs) - F.size(at)).alias("n"))))
     )
     n_lines = (F.length(text) - F.length(F.replace(text, F.lit("\n"), F.lit(""))) + 1).cast("long")
     out = joined.withColumn("_kept", kept)
