@@ -11,6 +11,7 @@ rejected by the base rule; repeated rows are judged alike; other columns are ign
 
 from __future__ import annotations
 
+import math
 import time
 from collections.abc import Callable
 from dataclasses import dataclass
@@ -123,21 +124,35 @@ def _alone(rule: Rule, text: Column) -> Column:
     return common.let(common.words(text), lambda ws: rule.reject(_lazy(text, ws)))
 
 
-def plan_cascade(docs: DataFrame, rules: tuple[Rule, ...] = BASE + RULES, sample_rows: int = 400) -> list[dict]:
-    """Cost and selectivity of each rule on a sample of ``sample_rows`` rows, best rejection per cost first.
+def plan_cascade(docs: DataFrame, rules: tuple[Rule, ...] = BASE + RULES, sample_rows: int = 800, repeats: int = 3) -> list[dict]:
+    """Cost and selectivity of each rule on a sample of about ``sample_rows`` rows, best rejection per cost first.
 
-    The sample only sets the order in which rules are tried.
+    Rows are sampled by a hash of doc_id and text against a count of all, wherever they lie.  A rule's cost is
+    the best time of ``repeats`` runs less that of an empty rule, rounded to a power of four above a
+    sixteenth of the empty rule's, so that noise seldom changes the order; equal gains go by name.  The
+    sample only sets the order in which rules are tried.
     """
-    rows = common.texts(docs).limit(sample_rows).select("text").persist()
+    span, n = 1 << 30, docs.count()
+    place = F.pmod(F.xxhash64("doc_id", "text", F.lit(7)), F.lit(span))
+    rows = common.texts(docs).where(place < F.lit(-(-span * sample_rows // max(n, 1)))).select("text").persist()
+
+    def best(hit: Column) -> tuple[float, int]:
+        found = []
+        for _ in range(repeats):
+            began = time.perf_counter()
+            bad = rows.select(F.sum(hit.cast("long")).alias("bad")).first()["bad"] or 0
+            found.append(time.perf_counter() - began)
+        return min(found), bad
+
     try:
         n = max(rows.count(), 1)
+        empty, _ = best(F.length("text") < 0)
         found = []
         for rule in rules:
-            hit = _alone(rule, F.col("text"))
-            began = time.perf_counter()
-            bad = rows.select(F.sum(hit.cast("long")).alias("bad")).first()["bad"] or 0
-            cost = time.perf_counter() - began
-            found.append({"rule": rule, "cost": cost / n, "selectivity": bad / n, "gain": (bad + 1) / (n + 2) / max(cost, 1e-9)})
+            seconds, bad = best(_alone(rule, F.col("text")))
+            least = empty / 16
+            cost = least * 4.0 ** round(math.log(max(seconds - empty, least) / least, 4))
+            found.append({"rule": rule, "cost": cost / n, "selectivity": bad / n, "gain": (bad + 1) / (n + 2) / cost})
     finally:
         rows.unpersist()
     return sorted(found, key=lambda x: (-x["gain"], x["rule"].name))
