@@ -1,13 +1,15 @@
 """Secret scan by grammar inference.
 
-Labelled credentials of public formats (and labelled harmless tokens) are turned into symbol
-strings; each side's prefix tree is generalised by merging states whose next-symbol frequencies are
-statistically compatible (Hoeffding bound), which leaves two probabilistic automata.  Every
-candidate token of every text is scored by its log-likelihood ratio.  Three fixed patterns give base
-spans; automaton spans are added where no base span lies.
+Labelled credentials (tokens of public formats, and long tokens inside the base spans of a sample of the
+table's own documents) and labelled harmless tokens are turned into symbol strings; each side's prefix
+tree is generalised by merging states whose next-symbol frequencies are statistically compatible
+(Hoeffding bound), which leaves two probabilistic automata.  Every candidate token of every text is
+scored by its log-likelihood ratio.  Three fixed patterns give base spans; automaton spans are added
+where no base span lies.
 
-Cost: one narrow pass (``mapInArrow``), no shuffle.  The automata are fitted on the driver from
-generated labelled examples, so their size doesn't depend on the data.
+Cost: one narrow pass (``mapInArrow``), no shuffle, and one over a sample of about ``sample`` documents.
+The automata are fitted on the driver from at most ``most`` tokens of the sample beside the generated
+ones, so their size doesn't depend on the data.
 
 Defined results: a null or empty text has no spans; repeated rows are scanned alike; other columns
 are ignored; a text of any length is scanned whole.
@@ -33,8 +35,9 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]{16,}")
 HEX = re.compile(r"[0-9a-f]{24,}")
 KINDS = ("assign", "access", "hex", "grammar")
 
-CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_.=-])[A-Za-z0-9+/_.=-]{20,}")
-HAS_DIGIT = re.compile(r"[0-9]")
+#: Fewest characters of a candidate.
+LEAST = 20
+CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_.=-])[A-Za-z0-9+/_.=-]{%d,}" % LEAST)
 
 #: Symbols: digits, hex letters, other lower case, upper case, and punctuation one by one.
 _CLASSES = {**{c: "d" for c in "0123456789"}, **{c: "h" for c in "abcdef"}, **{chr(c): "l" for c in range(ord("g"), ord("z") + 1)}, **{chr(c): "U" for c in range(ord("A"), ord("Z") + 1)}}
@@ -179,16 +182,38 @@ class GrammarModel:
     threshold: float
 
     def accepts(self, token: str) -> bool:
-        """Likelier as a credential by ``threshold`` nats a symbol; a token without a digit never is."""
+        """Likelier as a credential by ``threshold`` nats a symbol."""
         s = symbols(token)
-        return bool(HAS_DIGIT.search(token)) and (score(self.secret, s) - score(self.plain, s)) / len(s) > self.threshold
+        return (score(self.secret, s) - score(self.plain, s)) / len(s) > self.threshold
 
 
-def fit(per_format: int = 150, seed: int = 7, alpha: float = 0.01, threshold: float = 0.2) -> GrammarModel:
+def fit(per_format: int = 150, seed: int = 7, alpha: float = 0.01, threshold: float = 0.2, found: list[str] = (), without: int | None = None) -> GrammarModel:
+    """``found``: labelled credentials beside the generated ones; ``without``: number of a format to leave out."""
     good, bad = labelled_tokens(per_format, seed)
+    if without is not None:
+        del good[without * per_format : (without + 1) * per_format]
     alphabet = "dhlU+/_.=-"
     learn = lambda tokens: Automaton.prefix_tree([symbols(t) for t in tokens]).generalised(alpha).logs(alphabet)
-    return GrammarModel(learn(good), learn(bad), threshold)
+    return GrammarModel(learn([*good, *found]), learn(bad), threshold)
+
+
+def labelled_spans(docs: DataFrame, sample: int = 20_000, most: int = 1_200) -> list[str]:
+    """Distinct long tokens inside base spans of a hash sample of documents; at most ``most``, by their hash."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in common.slices(batches):
+            tokens = []
+            for text in b.column("text").to_pylist():
+                base = base_spans(text)
+                if base:
+                    values = [m.group(2) for m in ASSIGN.finditer(text)] + [text[s:e] for s, kind, e in base if kind]
+                    tokens += [v for v in values if len(v) >= LEAST]
+            yield pa.RecordBatch.from_arrays([pa.array(tokens, pa.string())], ["token"])
+
+    span, n = 1 << 30, docs.count()
+    chosen = common.texts(docs).where(F.pmod(F.xxhash64("doc_id", "text", F.lit(7)), F.lit(span)) < F.lit(-(-span * sample // max(n, 1))))
+    tokens = chosen.mapInArrow(run, "token string").distinct().orderBy(F.xxhash64("token"), "token").limit(most)
+    return [r["token"] for r in tokens.collect()]
 
 
 def base_spans(text: str) -> list[tuple[int, int, int]]:
@@ -219,7 +244,7 @@ SPANS = "doc_id long, spans array<struct<start:int,kind:string,end:int>>"
 
 def scan(docs: DataFrame, model: GrammarModel | None = None) -> DataFrame:
     """``(doc_id, spans)``: spans in order of start, then kind; offsets in code points, end exclusive."""
-    model = model or fit()
+    model = model or fit(found=labelled_spans(docs))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: dict[str, bool] = {}

@@ -57,3 +57,44 @@ def test_whole_table(spark, sf):
     for r in docs.collect():
         joined = ",".join(f"{secrets.KINDS[k]}:{a}:{b}" for a, k, b in brute(r["text"] or ""))
         assert got[r["doc_id"]] == hashlib.sha256(joined.encode()).hexdigest()
+
+
+def test_formats_left_out():
+    """Recall on a format that the automata never saw, and no harmless token more."""
+    good, bad = secrets.labelled_tokens(100, seed=54321)
+    for j in range(8):
+        model = secrets.fit(without=j)
+        unseen = good[100 * j : 100 * (j + 1)]
+        assert sum(map(model.accepts, unseen)) >= 80, unseen[0]
+        assert sum(map(model.accepts, bad)) / len(bad) < 0.01
+
+
+def test_labelled_spans_of_the_table(spark):
+    value = "Zq7" * 8
+    texts = [f"x secret={value} y", f"again token: {value}", "password=short1", "nothing here", None, ""]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert secrets.labelled_spans(docs) == [value]
+    assert secrets.labelled_spans(docs.limit(0)) == []
+
+
+def test_grammar_spans_by_plain_reading(spark):
+    """Every candidate scored by walking both automata symbol by symbol."""
+    model = secrets.fit()
+    good, bad = secrets.labelled_tokens(3, seed=99)
+    text = " ".join(f"({x})" if i % 2 else f"{x}," for i, x in enumerate([y for pair in zip(good, bad) for y in pair]))
+    base = secrets.base_spans(text)
+    want = []
+    for m in re.finditer("[A-Za-z0-9+/_.=-]+", text):
+        if len(m.group()) < 20 or any(s < m.end() and m.start() < e for s, _, e in base):
+            continue
+        total = 0.0
+        for logs, sign in ((model.secret, 1), (model.plain, -1)):
+            at = 0
+            for c in m.group():
+                step, at = logs[at][secrets.symbols(c)]
+                total += sign * step
+        if total / len(m.group()) > model.threshold:
+            want.append((m.start(), 3, m.end()))
+    assert secrets.grammar_spans(text, base, model, {}) == want and len(want) > 10
+    row = secrets.scan(spark.createDataFrame([(1, text)], "doc_id long, text string"), model).first()
+    assert [(s["start"], s["end"]) for s in row["spans"] if s["kind"] == "grammar"] == [(a, z) for a, _, z in want]
