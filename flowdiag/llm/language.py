@@ -1,18 +1,20 @@
 """Language identification by a bidirectional gated recurrent network over bytes, trained in numpy.
 
-A sequence is one word's bytes with a boundary mark on either side, cut after ``LENGTH`` bytes into
-further sequences.  Forward and backward gated cells read it, and every byte position gets a
-distribution over languages from both states.  A document's probabilities are the mean over all its
-positions, so a short foreign passage can't outweigh the rest.  ASCII letters are lower-cased and ASCII
-punctuation after a letter is a word of its own.  A word's positions don't depend on its neighbours,
-so each distinct word of a batch runs through the network once and counts as often as it occurs;
-every byte of every text is labelled.
-
-Training is backpropagation through time on words of a bounded sample (``per_class`` documents a
-language, ``words_per_class`` words each).  Scoring is one narrow pass.
+A sequence is a run of words: words of up to three bytes go on into the next word, with a zero byte for
+the white space between them, so articles and prepositions are read with what follows.  A sequence has
+a boundary mark on either side and is cut after ``LENGTH`` bytes into further ones.  Forward and
+backward gated cells read it, and every byte position gets a distribution over languages from both
+states.  A document's probabilities are the mean over all its positions, so a short foreign passage
+can't outweigh the rest.  ASCII letters are lower-cased and ASCII punctuation after a letter is a word
+of its own.  A sequence's positions don't depend on its neighbours, so each distinct sequence of a batch
+runs through the network once and counts as often as it occurs; every byte of every text is labelled.
+
+Training is backpropagation through time on sequences of a bounded sample (``per_class`` documents a
+language, ``words_per_class`` sequences each).  Scoring is one narrow pass.
 
 Defined results: texts that are null or have no letter are ``und`` with score 0; with nothing to
-learn from every text is ``und``; repeated rows agree; other columns are ignored.
+learn from every text is ``und``; an empty ``lang`` is a language like others; repeated rows agree;
+other columns are ignored.
 """
 
 from __future__ import annotations
@@ -31,7 +33,7 @@ from flowdiag.ship import ship
 
 from . import common
 
-HIDDEN, LENGTH = 10, 24  # byte 0 stands for white space and fills rows up
+HIDDEN, LENGTH = 10, 32  # byte 0 stands for white space and fills rows up
 UNKNOWN = "und"
 
 
@@ -175,11 +177,12 @@ class BiGru:
 
 
 def split(column: pa.Array) -> tuple[list[str], np.ndarray, np.ndarray]:
-    column = pc.ascii_lower(pc.fill_null(column, ""))
-    return common.coded_words(pc.replace_substring_regex(column, "([a-z])([.,;:!?%&$*#|]+)", r"\1 \2"))
+    """Distinct sequences, the sequence number at each place, and each text's first place."""
+    column = pc.replace_substring_regex(pc.ascii_lower(pc.fill_null(column, "")), "([a-z])([.,;:!?%&$*#|]+)", r"\1 \2")
+    return common.coded_words(pc.replace_substring_regex(column, r"\b([^\x20\x09-\x0D]{1,3})[\x20\x09-\x0D]+", "\\1\x00"))
 
 
-def fit(rows: list[tuple[str, str]], words_per_class: int = 6000, steps: int = 500, seed: int = 9) -> BiGru | None:
+def fit(rows: list[tuple[str, str]], words_per_class: int = 6000, steps: int = 900, seed: int = 9) -> BiGru | None:
     """rows: (text, language); every language trains on as many words, drawn as often as they occur."""
     languages = tuple(sorted({lang for _, lang in rows}))
     random = np.random.default_rng(seed)
@@ -197,7 +200,7 @@ def fit(rows: list[tuple[str, str]], words_per_class: int = 6000, steps: int = 5
 
 
 def training_rows(docs: DataFrame, per_class: int) -> list[tuple[str, str]]:
-    chosen = common.class_sample(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("lang").cast("string").alias("lang")), "doc_id", "lang", per_class).where("lang <> ''")
+    chosen = common.class_sample(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("lang").cast("string").alias("lang")), "doc_id", "lang", per_class)
     rows = common.texts(docs).join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "lang").collect()
     rows.sort(key=lambda r: (zlib.crc32(str(r["doc_id"]).encode()), r["doc_id"]))
     return [(r["text"], r["lang"]) for r in rows]
