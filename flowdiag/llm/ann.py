@@ -201,7 +201,7 @@ def sampled(vectors: DataFrame, n: Column, sample: int) -> DataFrame:
     return vectors.where(F.pmod(F.xxhash64("vec_id", F.lit(31)), F.lit(span)) < F.ceil(F.lit(float(span)) * sample / F.greatest(n, F.lit(1))))
 
 
-def fit(vectors: DataFrame, sample: int = 8000, per_part: int = 250, most_parts: int = 32, degree: int = 10, recall: float = 0.95, leaf: int = 20_000, depth: int = 3, most_probes: int = 64) -> Index:
+def fit(vectors: DataFrame, sample: int = 8000, per_part: int = 100, most_parts: int = 32, degree: int = 10, recall: float = 0.95, leaf: int = 20_000, depth: int = 3, most_probes: int = 64) -> Index:
     """Fit on samples of about ``sample`` usable vectors, one of the table and one of each part that is cut again.
 
     Sampled vectors that the first router wasn't fitted on are asked for their neighbours in the sample:
