@@ -50,7 +50,7 @@ class WordIds:
     The table keeps all ids in one array, and for each word the place of its run there.
     """
 
-    def __init__(self, path: str, most: int = 400_000) -> None:
+    def __init__(self, path: str, most: int = 250_000) -> None:
         # A task has one core; threads of the tokenizer's own would each keep an arena of memory.
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer, pre_tokenizers
