@@ -11,6 +11,7 @@ import time
 import uuid
 from collections.abc import Callable
 from dataclasses import dataclass, field
+from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -74,28 +75,57 @@ class Log:
 # ---- the jobs -------------------------------------------------------------------------------------
 
 
-@dataclass
 class Workload:
-    """Coded transactions and links, stored once, so that runs differ in nothing else."""
+    """Coded transactions and adjacency, each stored once when a job first needs it, so that runs differ in nothing else."""
 
-    paths: DataFrame
-    min_count: int
-    links: DataFrame
-    read_bytes: int
+    def __init__(self, t: Tables) -> None:
+        self.t, self._dealt = t, {}
 
     @classmethod
     def of(cls, t: Tables) -> Workload:
-        _, paths, n = jobs.coded(t)
-        return cls(storage.keep(paths), n, storage.keep(src.co_purchase(t.lineitem)), measure.text_bytes(t.documents))
-
-    def tree(self, n: int) -> DataFrame:
-        return forest.mine_codes(self.paths, self.min_count, n_merge=n, n_project=n, strategy="grouped")
+        return cls(t)
+
+    @cached_property
+    def _coded(self) -> tuple[DataFrame, int]:
+        _, paths, n = jobs.coded(self.t)
+        return storage.keep(paths), n
+
+    @property
+    def paths(self) -> DataFrame:
+        return self._coded[0]
+
+    @cached_property
+    def read_bytes(self) -> int:
+        return measure.text_bytes(self.t.documents)
+
+    @cached_property
+    def lists(self) -> DataFrame:
+        """Adjacency of the co-purchase links.  The pairs lie dealt by node, so that neither making them distinct nor
+        counting and listing a node's neighbours moves them again."""
+        spark = self.t.spark
+        pairs = storage.keep_dealt(src.co_purchase_pairs(self.t.lineitem), "src", int(spark.conf.get("spark.sql.shuffle.partitions")))
+        out = storage.keep(ranker.adjacency(pairs))
+        storage.discard(pairs)
+        return out
+
+    def adjacency(self, n: int) -> DataFrame:
+        """The adjacency in n partitions, the same for all runs over n."""
+        if n not in self._dealt:
+            self._dealt[n] = ranker.stored(self.lists, n)
+        return self._dealt[n]
+
+    @property
+    def tree(self) -> Body:
+        paths, least = self._coded  # stored here, before a run begins
+        return lambda n: forest.mine_codes(paths, least, n_merge=n, n_project=n, strategy="grouped")
 
     def levels(self, of: Callable[[int], Policy]) -> Body:
-        return lambda n: levelwise.mine_codes(self.paths, self.min_count, n, of(n), read_bytes=self.read_bytes)
+        (paths, least), read = self._coded, self.read_bytes
+        return lambda n: levelwise.mine_codes(paths, least, n, of(n), read_bytes=read)
 
     def ranks(self, of: Callable[[int], Policy]) -> Body:
-        return lambda n: ranker.rank_links(self.links, 5, n, of(n), every=1)
+        """Five iterations; the adjacency is there before a run begins, as it is for the iterations of one run."""
+        return lambda n: ranker.rank_links(self.adjacency(n), 5, n, of(n), every=1, adj=self.adjacency(n))
 
 
 def cores(spark: SparkSession) -> int:
@@ -115,6 +145,8 @@ def sweep_levelwise(w: Workload, spark: SparkSession, counts=COUNTS, repeats: in
 def sweep_ranker(w: Workload, spark: SparkSession, counts=COUNTS, repeats: int = REPEATS) -> Log:
     """A static sweep; then the count found in it, replayed in every configuration, and a policy that tries
     counts in its first iterations."""
+    for n in counts:
+        w.adjacency(n)
     log = Log(spark).sweep("ranker", {"static": w.ranks(Static)}, counts, repeats)
     best = sweep.sweet_spot(log.table()).first()["n_partitions"]
     return log.sweep("ranker", {"adaptive": w.ranks(lambda n: Fixed(best)), "learned": w.ranks(lambda n: LearnedEqual((4, 8, 16)))}, counts, repeats)
@@ -209,13 +241,12 @@ def x_reduce_tasks(t: Tables) -> DataFrame:
     w, rows = Workload.of(t), []
     for n in (4, 16, 64):
         for mode, chosen in (("static", Static(n)), ("replay", Fixed(8))):
-            log, adj = Log(t.spark), ranker.stored(ranker.adjacency(w.links), n)
-            ranks = storage.keep(ranker.initial(adj))
-            log.run("ranker", mode, n, 0, lambda k, p=chosen, r=ranks, a=adj: storage.keep(ranker.update(ranker.contributions(r, a), p.next(1, [], k, 0, 0))), False)
+            log, adj = Log(t.spark), w.adjacency(n)
+            # One iteration of the ranker itself, counted as it is planned there.
+            log.run("ranker", mode, n, 0, lambda k, p=chosen, a=adj: ranker.rank_links(a, 1, k, p, adj=a), False)
             # The reduction is the one stage that reads the summed shares and writes the ranks out.
             launched = max((s[4] for s in log.stages if s[8] > 0 and s[10] > 0), default=0)
             rows.append((mode, n, launched))
-            storage.discard(adj, ranks)
     return t.spark.createDataFrame(rows, "mode string, n_partitions int, launched long")
 
 
@@ -269,6 +300,7 @@ def x_balance(t: Tables) -> DataFrame:
 def x_stage_classes(t: Tables) -> DataFrame:
     """Classes of the jobs' own re-executed stages: the ranker's iterations are equal, the miner's levels similar."""
     w, log = Workload.of(t), Log(t.spark)
+    w.adjacency(16)
     log.run("ranker", "static", 16, 0, w.ranks(Static), False)
     log.run("levelwise", "static", 16, 0, w.levels(Static), False)
     _, table = log.frames()

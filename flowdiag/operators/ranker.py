@@ -33,10 +33,14 @@ def adjacency(links: DataFrame, n: int | None = None, chunk: int = CHUNK) -> Dat
     links = links.select("src", "dst").distinct()
     degrees = links.groupBy("src").agg(F.count(F.lit(1)).alias("deg"))
     # A link is in one list, so there are at most links / chunk hubs.
-    hubs = degrees.where(F.col("deg") > chunk)
-    if hubs.limit(MOST_HUBS + 1).count() > MOST_HUBS:
+    found = degrees.where(F.col("deg") > chunk)
+    hubs = found.limit(MOST_HUBS + 1).collect()
+    if len(hubs) > MOST_HUBS:
         return adjacency(links, n, 2 * chunk)
-    hubs = F.broadcast(hubs)
+    if not hubs:
+        lists = links.groupBy("src").agg(F.collect_list("dst").alias("nbrs")).select("src", "nbrs", F.size("nbrs").alias("deg"))
+        return lists.repartition(n, "src") if n else lists
+    hubs = F.broadcast(links.sparkSession.createDataFrame(hubs, found.schema))
     dealt = links.join(hubs, "src", "left").select("src", "dst", F.col("deg").alias("_deg"), F.when(F.col("deg").isNotNull(), F.pmod(F.xxhash64("dst"), F.ceil(F.col("deg") / chunk))).otherwise(0).alias("_piece"))
     lists = dealt.groupBy("src", "_piece").agg(F.collect_list("dst").alias("nbrs"), F.max("_deg").alias("_deg"))
     lists = lists.select("src", "nbrs", F.coalesce("_deg", F.size("nbrs")).cast("int").alias("deg"))
@@ -87,7 +91,10 @@ def combined(shares: DataFrame) -> DataFrame:
 
 
 def update(shares: DataFrame, n_reduce: int | None = None) -> DataFrame:
-    """(node, rank); shares of a node are summed in each task before they are dealt, with or without a count."""
+    """(node, rank); shares of a node are summed in each task before they are dealt, with or without a count.
+
+    A count in the plan itself needs ``combined``; ``rank_links`` plans its rounds inside ``storage.dealt_into``
+    instead, where the engine sums before it deals."""
     if n_reduce:
         shares = combined(shares).repartition(n_reduce, "dst")
     return shares.groupBy("dst").agg(F.sum("share").alias("rank")).withColumnRenamed("dst", "node")
@@ -111,28 +118,37 @@ def damp(kept: DataFrame, damping: float, lost: float = 0.0) -> DataFrame:
     return kept.select("node", ((1 - damping) + damping * (F.col("rank") + lost)).alias("rank"))
 
 
-def rank_links(links: DataFrame, iterations: int = 10, n_input: int | None = None, policy: Policy | None = None, damping: float | None = None, keep_all_nodes: bool = False, dangling: str = "drop", tol: float | None = None, every: int = 5, log: list | None = None) -> DataFrame:
+def rank_links(links: DataFrame, iterations: int = 10, n_input: int | None = None, policy: Policy | None = None, damping: float | None = None, keep_all_nodes: bool = False, dangling: str = "drop", tol: float | None = None, every: int = 5, log: list | None = None, adj: DataFrame | None = None) -> DataFrame:
     """(node, rank).  Lineage is cut every few rounds, each round if the policy observes times or lost mass
-    is dealt out, and at the end; spent rounds are deleted."""
-    policy, seen = policy or Static(None), []
-    adj = stored(adjacency(links), n_input)
+    is dealt out, where the count changes, and at the end; spent rounds are deleted.  ``adj`` is the links' adjacency
+    as ``stored`` it, for several runs; it stays."""
+    policy, seen, spark = policy or Static(None), [], links.sparkSession
+    own = stored(adjacency(links), n_input) if adj is None else None
+    adj = adj if own is None else own
     everyone = links.select(F.explode(F.array("src", "dst")).alias("node")).distinct() if keep_all_nodes or damping is not None else None
     nodes = storage.keep(everyone) if everyone is not None else None
     ranks = nodes.select("node", F.lit(1.0).alias("rank")) if nodes is not None else initial(adj)
     total = float(nodes.count()) if nodes is not None else 0.0
-    last = None
+    last, before = None, None
     for i in range(1, iterations + 1):
         n = policy.next(i, seen, n_input or 0, 0, 0)
-        began = time.perf_counter()
-        new, spread = update(contributions(ranks, adj), n), None
+        if n != before and i > 1 and getattr(ranks, "_flowdiag_path", None) is None:
+            with storage.dealt_into(spark, before):
+                ranks = storage.keep(ranks)
+            storage.discard(last)
+            last = ranks
+        before, began = n, time.perf_counter()
+        new, spread = update(contributions(ranks, adj)), None
         if nodes is not None:
             new, lost = over_all(new, nodes), 0.0
             if dangling == "redistribute":
-                new = spread = storage.keep(new)
+                with storage.dealt_into(spark, n):
+                    new = spread = storage.keep(new)
                 lost = (total - (new.agg(F.sum("rank")).first()[0] or 0.0)) / total if total else 0.0
             new = damp(new, 1.0 if damping is None else damping, lost)
         if policy.observes or i % every == 0 or tol is not None or spread is not None or i == iterations:
-            new = storage.keep(new)
+            with storage.dealt_into(spark, n):
+                new = storage.keep(new)
             storage.discard(spread)
         seen.append(Observation(n or 0, time.perf_counter() - began, 0, 0))
         if log is not None:
@@ -148,5 +164,5 @@ def rank_links(links: DataFrame, iterations: int = 10, n_input: int | None = Non
         if done:
             break
     if last is ranks:
-        storage.discard(adj, nodes)
+        storage.discard(own, nodes)
     return ranks
