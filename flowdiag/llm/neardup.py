@@ -1,6 +1,9 @@
-"""Near-duplicates by exact Jaccard similarity of word shingles, found by rare-first prefixes.
+"""Near-duplicates by SimHash fingerprints and pivot tables, verified and made whole by exact Jaccard similarity.
 
-Texts are linked if their sets of five-word shingles have a similarity of at least 0.8.  Two such sets
+Texts are linked if their sets of five-word shingles have a similarity of at least 0.8.  First each set has a
+fingerprint, the majority of its shingles' bits; equal fingerprints and those that ``simhash`` finds near by block
+buckets and pivot tables are candidates, verified on the whole sets.  Fingerprints of similar sets may differ in more
+bits, so what they miss is found by rare-first prefixes, which look only at sets not yet connected.  Two similar sets
 of n shingles share at least 4n/5 of either, so under any common order the first n - ceil(4n/5) + 1
 shingles of both have one in common (the longest prefix of one that the other could miss, and one
 more).  The order puts shingles that are frequent in a bounded sample last; any order is exact, this
@@ -32,7 +35,7 @@ from pyspark.sql import functions as F
 
 from flowdiag import storage
 
-from . import common, graph
+from . import common, graph, simhash
 
 #: Similarity as a fraction, so that comparisons are exact.
 WIDTH, PART, WHOLE = 5, 4, 5
@@ -46,7 +49,10 @@ ANCHOR = 64
 #: Keys up to this number are broadcast; more are joined by a shuffle.
 FEW_KEYS = 500_000
 
-Briefs = "doc_id long, key long, n int, sketch binary, wide binary, tops binary"
+#: Parts that sets of one fingerprint are dealt into, each with a set that stands for it.
+PARTS = 256
+
+Briefs = "doc_id long, key long, n int, fp long, sketch binary, wide binary, tops binary"
 Sets = "doc_id long, key long, items binary"
 
 
@@ -115,15 +121,16 @@ def sets(docs: DataFrame, width: int = WIDTH) -> DataFrame:
 
 
 def briefs(docs: DataFrame, width: int = WIDTH) -> DataFrame:
-    """(doc_id, key, n, sketch, wide, tops): what candidates are found by; tops is the prefix."""
+    """(doc_id, key, n, fp, sketch, wide, tops): what candidates are found by; tops is the prefix."""
     often, counts = frequent(docs, width)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for ids, found, keys in formed(batches, width):
             binary = lambda xs: pa.array(xs, pa.binary())
-            columns = [ids, pa.array(keys), pa.array([len(x) for x in found], pa.int32()), binary([sketch(x) for x in found])]
+            fps = np.array([simhash.majority(x) for x in found], np.uint64).view(np.int64)
+            columns = [ids, pa.array(keys), pa.array([len(x) for x in found], pa.int32()), pa.array(fps), binary([sketch(x) for x in found])]
             columns += [binary([sketch(x, wide_slots(len(x))) for x in found]), binary([prefix(x, often, counts).tobytes() for x in found])]
-            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "key", "n", "sketch", "wide", "tops"])
+            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "key", "n", "fp", "sketch", "wide", "tops"])
 
     return common.texts(docs).mapInArrow(run, Briefs)
 
@@ -279,26 +286,48 @@ def chosen(docs: DataFrame, pairs: DataFrame, keyed: DataFrame, width: int) -> D
     return found.select("key", "items").dropDuplicates(["key"])
 
 
+def by_fingerprints(keyed: DataFrame) -> DataFrame:
+    """(a, b): sets of equal or near fingerprints, a few pairs a set: each with the one that stands for its part of the
+    fingerprint, these with the fingerprint's own, and those with the own ones of near fingerprints."""
+    sets_ = keyed.where("n > 0").select("key", "fp", F.pmod("key", F.lit(PARTS)).alias("part"))
+    parts = common.stored(sets_.groupBy("fp", "part").agg(F.min("key").alias("first")))
+    own = common.stored(parts.groupBy("fp").agg(F.min("first").alias("own")))
+    inside = sets_.join(parts, ["fp", "part"]).select(F.col("first").alias("a"), F.col("key").alias("b"))
+    across = parts.join(own, "fp").select(F.col("own").alias("a"), F.col("first").alias("b"))
+    side = lambda fp, key: own.select(F.col("fp").alias(fp), F.col("own").alias(key))
+    near = simhash.near_fingerprints(own.select("fp")).toDF("f", "g").join(side("f", "a"), "f").join(side("g", "b"), "g").select("a", "b")
+    out = common.stored(inside.unionByName(across).where("a <> b").unionByName(near))
+    storage.discard(parts, own)
+    return out
+
+
+def with_links(docs: DataFrame, keyed: DataFrame, named: DataFrame, open_: DataFrame, width: int) -> DataFrame:
+    """(node, root) with those of the pairs ``open_`` (spent here) that hold on the whole sets."""
+    # Where earlier rounds joined all that may be similar, a later one finds nothing to do.
+    pairs = common.stored(unlike_dropped(open_, keyed)) if not open_.isEmpty() else open_
+    if pairs.isEmpty():
+        storage.discard(open_, pairs)
+        return named
+    storage.discard(open_)
+    pool = common.stored(chosen(docs, pairs, keyed, width))
+    before, found = named, verified(pairs, pool)
+    named = common.stored(graph.components(found.unionByName(named.select(F.col("node").alias("a"), F.col("root").alias("b")))))
+    storage.discard(before, pairs, pool)
+    return named
+
+
 def roots(docs: DataFrame, keyed: DataFrame, width: int) -> DataFrame:
     """(node, root) of the keys that are linked to others."""
+    named = common.stored(graph.components(keyed.select(F.col("key").alias("a"), F.col("key").alias("b")).limit(0)))
+    named = with_links(docs, keyed, named, by_fingerprints(keyed), width)
     met = common.stored(shared(keyed))
     largest = met.groupBy("item").count().agg(F.max("count")).first()[0] or 0
-    named = common.stored(graph.components(met.select(F.col("key").alias("a"), F.col("key").alias("b")).limit(0)))
     low, high = 1, WINDOW + 1
     while low < largest:
         marked = keyed.select("key", "sketch").join(named.withColumnRenamed("node", "key"), "key", "left").withColumn("root", F.coalesce("root", "key"))
         open_ = common.stored(candidates(met.join(marked, "key"), low, high))
         low, high = high, FACTOR * high
-        # Where earlier rounds joined all that may be similar, a later one finds nothing to do.
-        pairs = common.stored(unlike_dropped(open_, keyed)) if not open_.isEmpty() else open_
-        if pairs.isEmpty():
-            storage.discard(open_, pairs)
-            continue
-        storage.discard(open_)
-        pool = common.stored(chosen(docs, pairs, keyed, width))
-        before, found = named, verified(pairs, pool)
-        named = common.stored(graph.components(found.unionByName(named.select(F.col("node").alias("a"), F.col("root").alias("b")))))
-        storage.discard(before, pairs, pool)
+        named = with_links(docs, keyed, named, open_, width)
     storage.discard(met)
     return named
 
@@ -309,7 +338,7 @@ def classes(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     Sets are larger than their texts, so they are never stored whole.
     """
     brief = common.stored(briefs(docs, width))
-    firsts = [F.first(c).alias(c) for c in ("n", "sketch", "wide", "tops")]
+    firsts = [F.first(c).alias(c) for c in ("n", "fp", "sketch", "wide", "tops")]
     keyed = common.stored(brief.groupBy("key").agg(F.min("doc_id").alias("least"), *firsts))
     ids = common.stored(brief.select("doc_id", "key"))
     storage.discard(brief)

@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from . import common, graph, neardup
+from . import common, graph
 
 WIDTH, DISTANCE, PIVOTS = 4, 4, 24
 
@@ -45,7 +45,12 @@ def fingerprint(text: str, width: int = WIDTH) -> int:
     last = ends[width - 1 :] if len(words) >= width else ends[-1:]
     digest = xxhash.xxh64_intdigest
     hashes = np.array([digest(joined[a:b], 42) for a, b in zip(starts[:k].tolist(), last.tolist())], "<u8")
-    counts = np.zeros(64, np.int64)
+    return majority(hashes)
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits that over half the hashes have, as an unsigned number; 0 for no hashes."""
+    k, counts = len(hashes), np.zeros(64, np.int64)
     for i in range(0, k, 65_536):
         counts += np.unpackbits(hashes[i : i + 65_536].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
     return int(np.packbits(2 * counts > k, bitorder="little").view("<u8")[0])
@@ -125,7 +130,13 @@ def stars(a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:
 
 
 def roots(keys: np.ndarray, fps: np.ndarray, distance: int, refs: np.ndarray) -> np.ndarray:
-    """For rows of whole buckets: a position that stands for all rows linked in the row's bucket.
+    """For rows of whole buckets: a position that stands for all rows linked in the row's bucket."""
+    return joining(keys, fps, distance, refs)[0]
+
+
+def joining(keys: np.ndarray, fps: np.ndarray, distance: int, refs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(root, x, y) for rows of whole buckets: a position that stands for all rows linked in the row's bucket, and the
+    positions of the linked pairs that were found while their ends were still apart.
 
     Each row looks at later rows of its window one by one and jumps over runs that it is already joined
     to, so a crowd of near fingerprints costs a few looks a row, and no pair is held after it was used.
@@ -137,6 +148,7 @@ def roots(keys: np.ndarray, fps: np.ndarray, distance: int, refs: np.ndarray) ->
     n, end = len(keys), window_ends(keys, tables[:, 0], distance)
     root, at = np.arange(n), np.arange(n)
     ptr, after = at + 1, at + 1  # after: the next row with another root
+    pairs = [(at[:0], at[:0])]
     while True:
         alive = ptr < end[at]
         at, ptr = at[alive], ptr[alive]
@@ -149,6 +161,7 @@ def roots(keys: np.ndarray, fps: np.ndarray, distance: int, refs: np.ndarray) ->
         linked = near(tables, fps, x, y, distance)
         ptr[inside] += 1
         if len(linked):
+            pairs.append((order[x[linked]], order[y[linked]]))
             ends, place = np.unique(np.concatenate([root[x[linked]], root[y[linked]]]), return_inverse=True)
             moved = np.arange(n)
             moved[ends] = ends[stars(place[: len(linked)], place[len(linked) :], len(ends))]
@@ -157,7 +170,7 @@ def roots(keys: np.ndarray, fps: np.ndarray, distance: int, refs: np.ndarray) ->
             after = cuts[np.searchsorted(cuts, np.arange(n), side="right")] if n > 1 else np.array([n])
     out = np.empty(n, np.int64)
     out[order] = order[root]
-    return out
+    return out, *(np.concatenate(p) for p in zip(*pairs))
 
 
 #: A bucket with more fingerprints than this is dealt anew by a third block.
@@ -192,34 +205,54 @@ def dealt(distinct: DataFrame, distance: int, hot: int) -> DataFrame:
     return marked.select("fp", F.explode(F.when(F.col("split"), third_keys(F.col("fp"), F.col("key"), distance)).otherwise(F.array("key"))).alias("key"))
 
 
+def whole_buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(keys, fps) of whole buckets from batches sorted by key."""
+    held: list[tuple[np.ndarray, np.ndarray]] = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        keys, fps = batch.column("key").to_numpy(), batch.column("fp").to_numpy()
+        # The last bucket may go on in the next batch.
+        cut = int(np.searchsorted(keys, keys[-1]))
+        if cut:
+            held.append((keys[:cut], fps[:cut]))
+            yield tuple(np.concatenate(x) for x in zip(*held))
+            held = []
+        held.append((keys[cut:], fps[cut:]))
+    if held:
+        yield tuple(np.concatenate(x) for x in zip(*held))
+
+
 def links(distinct: DataFrame, distance: int = DISTANCE, n_pivots: int = PIVOTS, hot: int = HOT) -> DataFrame:
     """(a, b): for the fingerprints of each bucket, edges that connect exactly what links connect."""
     refs = pivots(n_pivots)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def solve(held: list[tuple[np.ndarray, np.ndarray]]) -> pa.RecordBatch:
-            keys, fps = (np.concatenate(x) for x in zip(*held))
+        for keys, fps in whole_buckets(batches):
             root = roots(keys, fps, distance, refs)
             child = np.flatnonzero(root != np.arange(len(fps)))
-            return pa.RecordBatch.from_arrays([pa.array(fps[child]), pa.array(fps[root[child]])], ["a", "b"])
-
-        held: list[tuple[np.ndarray, np.ndarray]] = []
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            keys, fps = batch.column("key").to_numpy(), batch.column("fp").to_numpy()
-            # The last bucket may go on in the next batch.
-            cut = int(np.searchsorted(keys, keys[-1]))
-            if cut:
-                yield solve([*held, (keys[:cut], fps[:cut])])
-                held = []
-            held.append((keys[cut:], fps[cut:]))
-        if held:
-            yield solve(held)
+            yield pa.RecordBatch.from_arrays([pa.array(fps[child]), pa.array(fps[root[child]])], ["a", "b"])
 
     return dealt(distinct, distance, hot).repartition("key").sortWithinPartitions("key").mapInArrow(run, "a long, b long")
 
 
+def near_fingerprints(distinct: DataFrame, distance: int = DISTANCE, n_pivots: int = PIVOTS, hot: int = HOT) -> DataFrame:
+    """(a, b): pairs of distinct fingerprints within ``distance`` bits, for a check on the texts to follow.
+
+    Found as ``links`` finds its edges, inside block buckets and by pivot tables, but as pairs that were really
+    compared: those that joined two groups when they were looked at.
+    """
+    refs = pivots(n_pivots)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for keys, fps in whole_buckets(batches):
+            x, y = joining(keys, fps, distance, refs)[1:]
+            yield pa.RecordBatch.from_arrays([pa.array(fps[x]), pa.array(fps[y])], ["a", "b"])
+
+    pairs = dealt(distinct, distance, hot).repartition("key").sortWithinPartitions("key").mapInArrow(run, "a long, b long")
+    return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
 def classes(docs: DataFrame, width: int = WIDTH, distance: int = DISTANCE) -> DataFrame:
     """(doc_id, fp, component_id)."""
     fps = common.stored(fingerprints(docs, width))
@@ -237,8 +270,11 @@ def digest(docs: DataFrame) -> DataFrame:
 def keep_first(docs: DataFrame) -> DataFrame:
     """Stage form: one document of each class stays, the one with the smallest doc_id (of repeated rows, all with it).
 
-    The stage's classes are those of ``neardup`` (five-word shingles, similarity 0.8), not the digest's.
+    The stage's classes are those of ``neardup`` (five-word shingles, similarity 0.8), not the digest's: fingerprints
+    and pivot tables find the near pairs first, whole sets verify them, and an exact way finds what they missed.
     """
+    from . import neardup  # which stands on this module
+
     docs = docs.select(*common.DOC_COLUMNS)
     gone = neardup.classes(docs).where(F.col("doc_id") != F.col("component_id")).select("doc_id")
     return docs.join(gone, "doc_id", "left_anti").select(*common.DOC_COLUMNS)
