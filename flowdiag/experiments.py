@@ -29,6 +29,10 @@ query = experiments.query
 
 COUNTS, REPEATS = (2, 4, 8, 16, 32, 64), 3
 Body = Callable[[int], DataFrame]
+#: Order lines whose pairs make one part of the stored pairs.
+PART_ROWS = 500_000
+#: Links beyond which the rounds of the experiments go over packed adjacency; with fewer, starting Python tasks costs more.
+PACKED_FROM = 20_000_000
 
 
 @dataclass
@@ -79,7 +83,7 @@ class Workload:
     """Coded transactions and adjacency, each stored once when a job first needs it, so that runs differ in nothing else."""
 
     def __init__(self, t: Tables) -> None:
-        self.t, self._dealt = t, {}
+        self.t, self._dealt, self._packed, self._many = t, {}, {}, None
 
     @classmethod
     def of(cls, t: Tables) -> Workload:
@@ -100,12 +104,12 @@ class Workload:
 
     @cached_property
     def lists(self) -> DataFrame:
-        """Adjacency of the co-purchase links.  The pairs lie dealt by node, so that neither making them distinct nor
-        counting and listing a node's neighbours moves them again."""
-        spark = self.t.spark
-        pairs = storage.keep_dealt(src.co_purchase_pairs(self.t.lineitem), "src", int(spark.conf.get("spark.sql.shuffle.partitions")))
-        out = storage.keep(ranker.adjacency(pairs))
-        storage.discard(pairs)
+        """Adjacency of the co-purchase links.  Orders are stored, their pairs are formed where they are counted and
+        listed; into as many parts as keep a part's lists in a task's memory."""
+        orders = storage.keep(src.order_parts(self.t.lineitem))
+        parts = max(int(self.t.spark.conf.get("spark.sql.shuffle.partitions")), -(-self.t.lineitem.count() // PART_ROWS))
+        out = storage.keep(ranker.adjacency(src.pairs_of(orders), parts=parts))
+        storage.discard(orders)
         return out
 
     def adjacency(self, n: int) -> DataFrame:
@@ -114,6 +118,16 @@ class Workload:
             self._dealt[n] = ranker.stored(self.lists, n)
         return self._dealt[n]
 
+    def rounds(self, n: int) -> DataFrame:
+        """The same in the form that many rounds over n take the least time on."""
+        if self._many is None:
+            self._many = (self.lists.agg(F.sum("deg")).first()[0] or 0) > PACKED_FROM  # a hub's counts once a piece
+        if not self._many:
+            return self.adjacency(n)
+        if n not in self._packed:
+            self._packed[n] = ranker.packed(self.lists, n)
+        return self._packed[n]
+
     @property
     def tree(self) -> Body:
         paths, least = self._coded  # stored here, before a run begins
@@ -125,7 +139,7 @@ class Workload:
 
     def ranks(self, of: Callable[[int], Policy]) -> Body:
         """Five iterations; the adjacency is there before a run begins, as it is for the iterations of one run."""
-        return lambda n: ranker.rank_links(self.adjacency(n), 5, n, of(n), every=1, adj=self.adjacency(n))
+        return lambda n: ranker.rank_links(self.rounds(n), 5, n, of(n), every=1, adj=self.rounds(n))
 
 
 def cores(spark: SparkSession) -> int:
@@ -146,7 +160,7 @@ def sweep_ranker(w: Workload, spark: SparkSession, counts=COUNTS, repeats: int =
     """A static sweep; then the count found in it, replayed in every configuration, and a policy that tries
     counts in its first iterations."""
     for n in counts:
-        w.adjacency(n)
+        w.rounds(n)
     log = Log(spark).sweep("ranker", {"static": w.ranks(Static)}, counts, repeats)
     best = sweep.sweet_spot(log.table()).first()["n_partitions"]
     return log.sweep("ranker", {"adaptive": w.ranks(lambda n: Fixed(best)), "learned": w.ranks(lambda n: LearnedEqual((4, 8, 16)))}, counts, repeats)
@@ -300,7 +314,7 @@ def x_balance(t: Tables) -> DataFrame:
 def x_stage_classes(t: Tables) -> DataFrame:
     """Classes of the jobs' own re-executed stages: the ranker's iterations are equal, the miner's levels similar."""
     w, log = Workload.of(t), Log(t.spark)
-    w.adjacency(16)
+    w.rounds(16)
     log.run("ranker", "static", 16, 0, w.ranks(Static), False)
     log.run("levelwise", "static", 16, 0, w.levels(Static), False)
     _, table = log.frames()

@@ -2,6 +2,7 @@
 
 import os
 
+import pytest
 from pyspark.sql import functions as F
 
 from flowdiag import experiments, storage
@@ -44,3 +45,47 @@ def test_counts_change_no_rank_and_settings_come_back(spark, sf):
     for policy in (Static(7), Turns()):
         assert {r["node"]: round(r["rank"], 9) for r in ranker.rank_links(links, 4, 3, policy, adj=adj).collect()} == want
     assert adj.count() > 0 and before == {k: spark.conf.get(k) for k in before}
+
+
+@pytest.fixture
+def small_batches(spark):
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "200")
+    yield
+    spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
+def test_many_links_are_ranked_packed(spark, sf, monkeypatch, small_batches):
+    w = experiments.Workload.of(Tables(spark, sf))
+    want = {r["node"]: round(r["rank"], 9) for r in w.ranks(Static)(3).collect()}
+    monkeypatch.setattr(experiments, "PACKED_FROM", 0)
+    w._many = None
+    monkeypatch.setattr(ranker, "HELD", 300)  # sections of few rows, several blocks and sub-parts
+    monkeypatch.setattr(ranker, "MOST_TARGETS", 1500)
+    for of in (lambda n: Static(None), lambda n: LearnedEqual((2, 4))):
+        assert {r["node"]: round(r["rank"], 9) for r in w.ranks(of)(3).collect()} == want
+    adj = w.rounds(3)
+    assert "at" in adj.columns and adj.groupBy("seg").count().count() > 1 and adj.count() == w.lists.count()
+    with storage.dealt_into(spark, 7):
+        blocks = ranker.sums(storage.keep(ranker.initial(adj)), adj, 7)
+    text = blocks._jdf.queryExecution().toString().split("== Physical Plan ==")[1]
+    assert text.count("Exchange") <= 1 and "Generate" not in text  # ranks move, links neither move nor become rows
+    assert blocks.count() < w.lists.agg(F.sum("deg")).first()[0] // 5
+
+
+def test_packed_rounds_in_any_order_with_nodes_that_leave(spark, monkeypatch, small_batches):
+    edges = [(1, 2), (2, 3), (2, -4), (-4, 1), (3, 3), (5, 6), (5, 2), (6, 7)] + [(9, 100 + i) for i in range(40)] + [(100, 9)]
+    links = spark.createDataFrame(edges + edges[:3], "src long, dst long")
+    want = {k: {r["node"]: round(r["rank"], 9) for r in ranker.rank_links(links, k).collect()} for k in (1, 3)}
+    monkeypatch.setattr(ranker, "HELD", 2)
+    monkeypatch.setattr(ranker, "MOST_TARGETS", 4)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "2")
+    adj = ranker.packed(ranker.adjacency(links, chunk=5), 2)
+    turned = adj.orderBy(F.desc("src"))
+    turned._flowdiag_targets = adj._flowdiag_targets
+    for a in (adj, turned):
+        for k in want:
+            assert {r["node"]: round(r["rank"], 9) for r in ranker.rank_links(links, k, 2, Static(3), adj=a).collect()} == want[k]
+    damped = lambda a: {r["node"]: round(r["rank"], 9) for r in ranker.rank_links(links, 3, 2, damping=0.8, keep_all_nodes=True, dangling="redistribute", adj=a).collect()}
+    assert damped(adj) == damped(None)
+    zero = ranker.received(spark.createDataFrame([(1, 0.0), (2, 1.0)], "node long, rank double"), adj, 2)
+    assert {r["node"]: r["rank"] for r in zero.collect()} == {2: 0.0, 3: 0.5, -4: 0.5}
